@@ -3,6 +3,10 @@
 from __future__ import annotations
 
 from skeletoncc.llm.bpe import op7_bpe
+from skeletoncc.llm.simhash import op1_simhash
 
-QUERIES = {"op7_bpe": op7_bpe}
+QUERIES = {
+    "op1_simhash": op1_simhash,
+    "op7_bpe": op7_bpe,
+}
 ORACLES: dict[str, str] = {}
