@@ -4,9 +4,13 @@ from __future__ import annotations
 
 from skeletoncc.llm.bpe import op7_bpe
 from skeletoncc.llm.simhash import op1_simhash
+from skeletoncc.llm.substrings import OP2_SQL, op2_substrings
 
 QUERIES = {
     "op1_simhash": op1_simhash,
+    "op2_substrings": op2_substrings,
     "op7_bpe": op7_bpe,
 }
-ORACLES: dict[str, str] = {}
+ORACLES: dict[str, str] = {
+    "op2_substrings": OP2_SQL,
+}
