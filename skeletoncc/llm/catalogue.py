@@ -4,6 +4,7 @@ from __future__ import annotations
 
 from skeletoncc.llm.bpe import op7_bpe
 from skeletoncc.llm.knn import OP3_SQL, op3_topk
+from skeletoncc.llm.quality_rules import OP4_SQL, op4_quality_rules
 from skeletoncc.llm.secret_scan import op6_secrets
 from skeletoncc.llm.simhash import op1_simhash
 from skeletoncc.llm.substrings import OP2_SQL, op2_substrings
@@ -12,10 +13,12 @@ QUERIES = {
     "op1_simhash": op1_simhash,
     "op2_substrings": op2_substrings,
     "op3_topk": op3_topk,
+    "op4_quality_rules": op4_quality_rules,
     "op6_secrets": op6_secrets,
     "op7_bpe": op7_bpe,
 }
 ORACLES: dict[str, str] = {
     "op2_substrings": OP2_SQL,
     "op3_topk": OP3_SQL,
+    "op4_quality_rules": OP4_SQL,
 }
