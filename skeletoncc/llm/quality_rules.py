@@ -24,13 +24,16 @@ SYMBOLS = "[#*$%&|<>]"
 RULES = (
     ("length", "n_words < 50", "n_words >= 80"),
     ("symbols", "5 * n_symbols > n_words", "50 * n_symbols <= n_words"),
+    ("symbol_chars", "100 * n_symbols > 4 * word_chars", "200 * n_symbols <= word_chars"),
     ("word_length", "word_chars < 2 * n_words OR word_chars > 14 * n_words", "word_chars >= 3 * n_words AND word_chars <= 10 * n_words"),
     ("repeats", "100 * n_repeat_words > 40 * n_words", "100 * n_repeat_words <= 15 * n_words"),
-    ("line_copies", "10 * n_dup_lines > 3 * n_lines", "n_dup_lines = 0"),
+    ("line_copies", "2 * n_dup_lines > n_lines", "10 * n_dup_lines <= n_lines"),
     ("capitals", "100 * n_upper > 40 * word_chars", "100 * n_upper <= 15 * word_chars"),
+    ("capital_words", "2 * n_upper > 3 * n_words", "2 * n_upper <= n_words"),
 )
 BASE_FAILED = "n_words < 50 OR 100 * n_repeat_words > 50 * n_words"
-START = {"good": 0.8, "right_on_good": 0.8, "right_on_bad": 0.7}
+#: a bad vote is rare on good documents; a bad document is caught by a few rules only
+START = {"good": 0.8, "right_on_good": 0.97, "right_on_bad": 0.35}
 PRIOR_VOTES = 4.0
 ROUNDS = 10
 
