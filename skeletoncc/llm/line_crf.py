@@ -52,8 +52,9 @@ def line_features(data: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np
     new = np.ones(len(order), bool)
     new[1:] = (hashes[order][1:] != hashes[order][:-1]) | (line[order][1:] != line[order][:-1])
     distinct = np.bincount(line[order][new], minlength=len(starts))
-    sums = np.zeros(len(starts), np.uint64)
-    np.add.at(sums, line, hashes)
+    running = np.concatenate([np.zeros(1, np.uint64), np.cumsum(hashes)])
+    edge = np.searchsorted(w_start, np.concatenate([starts, offsets[-1:]]))
+    sums = running[edge[1:]] - running[edge[:-1]]
     order = np.lexsort((np.arange(len(starts)), sums, text))
     again = np.zeros(len(starts), bool)
     again[order[1:]] = (sums[order][1:] == sums[order][:-1]) & (text[order][1:] == text[order][:-1]) & (n_words[order][1:] > 0)
@@ -115,12 +116,11 @@ class LineCrf:
         self.w = np.zeros(n_features)
         self.trans = np.zeros((2, 2))
 
-    def fit(self, x: np.ndarray, text: np.ndarray, label: np.ndarray, rounds: int = 250, rate: float = 0.05, decay: float = 2e-3) -> LineCrf:
+    def fit(self, x: np.ndarray, text: np.ndarray, label: np.ndarray, rounds: int = 300, rate: float = 0.05, decay: float = 2e-4) -> LineCrf:
         """Maximise the conditional likelihood of lines that carry their document's label."""
         n_texts = len(label)
         chains = Chains(text, n_texts)
         y = label[text].astype(float)
-        # long documents count no more than short ones of many lines would
         weight = 1.0 / max(1, len(y))
         seen = np.zeros((2, 2))
         inner = text[1:] == text[:-1]

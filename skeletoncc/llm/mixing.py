@@ -5,7 +5,8 @@ given; the fractional parts are rounded by pivotal pairing: two documents trade
 until one of them is at zero or one, in a random direction whose odds keep each
 document's expectation. Trading words, not probabilities, leaves a source's taken words
 unchanged. Documents trade within small chunks; the one left over in each chunk goes up
-a reduction tree, level by level, until one is left in a source.
+a reduction tree, level by level, until one is left in a source, which goes to its nearer
+end. Large documents trade first, so the one left is small as a rule.
 """
 
 from __future__ import annotations
@@ -74,7 +75,7 @@ def mix_sources(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", sou
 
     size is the number of words (null text: none), taken = copies * size. Copies are
     whole numbers from 0 to ``most``; a source's taken words differ from its target by
-    less than one document. Documents without words take no part in the rounding and get
+    half a document at most. Documents without words take no part in the rounding and get
     the whole part of their share. Rows that repeat a doc_id and size count as many
     documents. Chance comes from hashes of ids and the seed, so reruns agree whatever
     the partitioning. Other columns are not read.
@@ -97,18 +98,18 @@ def mix_sources(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", sou
         depth += 1
     settled = [fixed]
     for i in range(depth):
-        # chunks halve the expected size per level's width, so that the top is one chunk
+        # the top level is one chunk per source
         groups = max(1, -(-biggest // chunk)) if i < depth - 1 else 1
         draw = lambda salt: F.xxhash64(F.lit(seed), F.lit(i), F.lit(salt), "x.doc_id", "x.copy", "x.size")  # noqa: B023, E731
         uniform = F.shiftrightunsigned(draw("trade"), 11) / float(1 << 53)
         dealt = level.select("source", F.pmod(draw("chunk"), F.lit(groups)).alias("g"), F.col("x").withField("u", uniform).alias("x"))
-        ordered = F.array_sort(F.collect_list(F.struct(F.col("x.size").alias("s"), F.col("x.u").alias("o"), "x")))
+        ordered = F.array_sort(F.collect_list(F.struct((-F.col("x.size")).alias("s"), F.col("x.u").alias("o"), "x")))
         folded = dealt.groupBy("source", "g").agg(F.transform(ordered, lambda y: y["x"]).alias("xs")).select("source", _trade(F.col("xs")).alias("s"))
         folded = materialize(folded.select("source", "s.done", "s.held"), f"level{i}")
         settled.append(folded.select("source", F.explode("done").alias("x")))
         level = folded.select("source", F.col("held").alias("x"))
         biggest = groups
-    last = level.withColumn("x", F.col("x").withField("p", F.when(F.shiftrightunsigned(F.xxhash64(F.lit(seed), F.lit("last"), "x.doc_id"), 11) / float(1 << 53) < F.col("x.p"), 1.0).otherwise(0.0)))
+    last = level.withColumn("x", F.col("x").withField("p", F.when(F.col("x.p") >= 0.5, 1.0).otherwise(0.0)))
     settled.append(last)
     all_units = reduce(DataFrame.unionByName, settled)
     copies = (F.col("x.base") + F.col("x.p").cast("long")).alias("copies")
