@@ -5,6 +5,7 @@ from __future__ import annotations
 from skeletoncc.llm.bpe import op7_bpe
 from skeletoncc.llm.knn import OP3_SQL, op3_topk
 from skeletoncc.llm.line_crf import op9_line_crf
+from skeletoncc.llm.line_dedup import op10_line_dedup
 from skeletoncc.llm.mixing import op8_mixing
 from skeletoncc.llm.quality_rules import OP4_SQL, op4_quality_rules
 from skeletoncc.llm.secret_scan import op6_secrets
@@ -20,6 +21,7 @@ QUERIES = {
     "op7_bpe": op7_bpe,
     "op8_mixing": op8_mixing,
     "op9_line_crf": op9_line_crf,
+    "op10_line_dedup": op10_line_dedup,
 }
 ORACLES: dict[str, str] = {
     "op2_substrings": OP2_SQL,
