@@ -43,18 +43,22 @@ def _minimizers(words: np.ndarray, owner: np.ndarray, window: int, short: int) -
 
 
 def _chunk_words(batch: pa.RecordBatch):
-    for part, data, offsets in text_chunks(batch, "text"):
+    for part, data, offsets in text_chunks(batch, "text", 1 << 21):
         start, end, owner = word_bounds(data, offsets)
         yield part, data, offsets, start, end, owner
 
 
 def _emit_minimizers(window: int, short: int):
-    """(doc_id, row_key, text) -> one row (mh, doc_id, row_key) per minimizer of each text."""
+    """(doc_id, row_key, text) -> one row (mh, doc_id, row_key) per different minimizer of each text."""
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for part, data, _, start, end, owner in _chunk_words(batch):
                 _, place, runs = _minimizers(CONTENT.words(data, start, end), owner, window, short)
                 place = place[np.flatnonzero(np.diff(place, prepend=-1))]
+                # one row per text, however often a text repeats itself
+                order = np.lexsort((runs[place], owner[place]))
+                same = (np.diff(owner[place][order]) == 0) & (runs[place][order][1:] == runs[place][order][:-1])
+                place = place[order[np.concatenate([[True], ~same])[: len(order)]]]
                 rows = pa.array(owner[place])
                 yield pa.RecordBatch.from_arrays(
                     [pa.array(runs[place].view(np.int64)), part.column("doc_id").take(rows), part.column("row_key").take(rows)], ["mh", "doc_id", "row_key"])
