@@ -6,6 +6,7 @@ from skeletoncc.llm.bpe import op7_bpe
 from skeletoncc.llm.knn import OP3_SQL, op3_topk
 from skeletoncc.llm.line_crf import op9_line_crf
 from skeletoncc.llm.line_dedup import op10_line_dedup
+from skeletoncc.llm.masked_lm import op5_masked_lm
 from skeletoncc.llm.mixing import op8_mixing
 from skeletoncc.llm.quality_rules import OP4_SQL, op4_quality_rules
 from skeletoncc.llm.secret_scan import op6_secrets
@@ -17,6 +18,7 @@ QUERIES = {
     "op2_substrings": op2_substrings,
     "op3_topk": op3_topk,
     "op4_quality_rules": op4_quality_rules,
+    "op5_masked_lm": op5_masked_lm,
     "op6_secrets": op6_secrets,
     "op7_bpe": op7_bpe,
     "op8_mixing": op8_mixing,

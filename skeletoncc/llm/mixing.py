@@ -71,13 +71,13 @@ def _trade(units: Column) -> Column:
 
 
 def mix_sources(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", source: str = "source", share: float = 1.5, most: float = 2.0, weights: tuple[int, ...] = WEIGHTS, seed: int = 7, chunk: int = 128) -> DataFrame:
-    """(doc_id, source, size, source_size, target, copies, taken) for every row of ``docs``.
+    """(doc_id, source, size, copy, source_size, target, copies, taken) for every row of ``docs``.
 
     size is the number of words (null text: none), taken = copies * size. Copies are
     whole numbers from 0 to ``most``; a source's taken words differ from its target by
     half a document at most. Documents without words take no part in the rounding and get
     the whole part of their share. Rows that repeat a doc_id and size count as many
-    documents. Chance comes from hashes of ids and the seed, so reruns agree whatever
+    documents, told apart by the number ``copy``. Chance comes from hashes of ids and the seed, so reruns agree whatever
     the partitioning. Other columns are not read.
     """
     slim = docs.select(F.col(f"`{doc_id}`").alias("doc_id"), F.col(f"`{source}`").alias("source"), F.size(word_array(F.col(f"`{text}`"))).cast("long").alias("size"))
@@ -113,9 +113,9 @@ def mix_sources(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", sou
     settled.append(last)
     all_units = reduce(DataFrame.unionByName, settled)
     copies = (F.col("x.base") + F.col("x.p").cast("long")).alias("copies")
-    found = all_units.select("source", F.col("x.doc_id").alias("doc_id"), F.col("x.size").alias("size"), copies)
+    found = all_units.select("source", F.col("x.doc_id").alias("doc_id"), F.col("x.size").alias("size"), F.col("x.copy").alias("copy"), copies)
     return found.join(targets, found["source"].eqNullSafe(targets["source"])).select(
-        "doc_id", found["source"], "size", "source_size", "target", "copies", (F.col("copies") * F.col("size")).alias("taken"))
+        "doc_id", found["source"], "size", "copy", "source_size", "target", "copies", (F.col("copies") * F.col("size")).alias("taken"))
 
 
 def op8_mixing(spark, sf_dir):
