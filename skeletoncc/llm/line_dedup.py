@@ -4,8 +4,9 @@ Equal lines meet by hash. For lines within ``edits`` edits, each distinct line i
 into edits + 1 segments, one of which any near line must contain unchanged, at a place
 that the lengths and the segment's number confine. Segments and the substrings that may
 match them meet on one hash of (length, number, substring). Only keys under which two
-different lines meet go on; the pairs are verified by a banded bit-parallel edit
-distance.
+different lines meet go on; the pairs are verified by a banded bit-parallel edit distance
+written in higher-order functions, or (``verify="banded"``) by the built-in distance with
+a threshold, with equal results.
 """
 
 from __future__ import annotations
@@ -19,29 +20,28 @@ HOT_SHARE = 10_000
 LONGEST_BAND = 20
 
 
-def segment(length: Column, i: int, edits: int) -> tuple[Column, Column]:
-    """Start (from 0) and size of the i-th of edits + 1 segments; the last ones take the remainder."""
-    n = edits + 1
-    base, extra = (length / n).cast("int"), F.pmod(length, F.lit(n))
-    short = n - extra  # segments of the base size
-    return base * i + F.greatest(F.lit(0), i - short), base + F.when(F.lit(i) >= short, 1).otherwise(0)
-
-
-def keyed_parts(line: Column, edits: int) -> Column:
-    """Array of (key, probe): the segments of a line, and the substrings that can match shorter lines' segments."""
-    length = F.length(line)
-    key = lambda n, i, start, size: F.xxhash64(n, F.lit(i), F.substring(line, start + 1, size))
-    parts = []
-    for i in range(edits + 1):
-        start, size = segment(length, i, edits)
-        parts.append(F.struct(key(length, i, start, size).alias("key"), F.lit(0).alias("probe")))
+def placements(edits: int) -> list[tuple[int, int, int, int]]:
+    """(shorter, i, shift, probe): a line's own segments, and where segments of lines shorter by up to ``edits`` may lie in it."""
+    out = [(0, i, 0, 0) for i in range(edits + 1)]
     for shorter in range(edits + 1):
-        n = length - shorter
         for i in range(edits + 1):
-            start, size = segment(n, i, edits)
-            for shift in range(max(-i, shorter - (edits - i)), min(i, shorter + (edits - i)) + 1):
-                parts.append(F.struct(key(n, i, start + shift, size).alias("key"), F.lit(1).alias("probe")))
-    return F.array(*parts)
+            # what lies before segment i takes at most i edits, what lies after it the rest
+            out += [(shorter, i, shift, 1) for shift in range(max(-i, shorter - (edits - i)), min(i, shorter + (edits - i)) + 1)]
+    return out
+
+
+def keyed_parts(lines: DataFrame, edits: int) -> DataFrame:
+    """(key, id): one row per segment and per substring that can match one; the id's last bit says whether it probes.
+
+    Of edits + 1 segments the last ones take the remainder of the length. The key is a
+    hash of the segmented line's length, the segment's number and the characters.
+    """
+    places = F.array(*[F.struct(*[F.lit(x).alias(n) for n, x in zip(("shorter", "i", "shift", "probe"), place, strict=True)]) for place in placements(edits)])
+    flat = lines.select("h1", "line", F.length("line").alias("size"), F.explode(places).alias("x")).select("h1", "line", (F.col("size") - F.col("x.shorter")).alias("n"), "x.i", "x.shift", "x.probe")
+    base, plain = F.expr(f"n div {edits + 1}").cast("int"), edits + 1 - F.pmod("n", F.lit(edits + 1))
+    start = base * F.col("i") + F.greatest(F.lit(0), F.col("i") - plain) + F.col("shift")
+    part = F.substring("line", start + 1, base + (F.col("i") >= plain).cast("int"))
+    return flat.select(F.xxhash64("n", "i", part).alias("key"), F.col("h1").bitwiseAND(-2).bitwiseOR(F.col("probe").cast("long")).alias("id"))
 
 
 def banded_distance(a: Column, b: Column, edits: int) -> Column:
@@ -96,15 +96,13 @@ def long_lines(docs: DataFrame, min_exact: int) -> DataFrame:
     return keyed.where(F.length("line") >= min_exact).select("row_key", ordered.alias("ord"), "pos", "line", F.xxhash64("line").alias("h1"), F.xxhash64(F.lit("line"), "line").alias("h2"))
 
 
-def near_lines(lines: DataFrame, firsts: DataFrame, edits: int, min_chars: int, broadcast_rows: int = 500_000) -> DataFrame:
+def near_lines(lines: DataFrame, firsts: DataFrame, edits: int, min_chars: int, verify: str = "bits", broadcast_rows: int = 500_000) -> DataFrame:
     """(h1, h2) of distinct lines within ``edits`` edits of a line that first occurs earlier."""
     total = firsts.agg(F.sum("n")).first()[0] or 0
     # lines with over 1 / HOT_SHARE of all occurrences are fewer than HOT_SHARE: a bounded table
     hot = firsts.where(F.col("n") * HOT_SHARE > total).select("h1", "h2", F.col("first").alias("only"))
     once = lines.where(F.length("line") >= min_chars).join(F.broadcast(hot), ["h1", "h2"], "left").where(F.col("only").isNull() | (F.col("only") == F.col("ord")))
-    # the last bit of the identity says whether the part probes
-    parts = once.select(F.col("h1").bitwiseAND(-2).alias("id"), F.explode(keyed_parts(F.col("line"), edits)).alias("x")).select(
-        F.col("x.key").alias("key"), F.col("id").bitwiseOR(F.col("x.probe").cast("long")).alias("id")).repartition("key")
+    parts = keyed_parts(once, edits).repartition("key")
     line_of = F.col("id").bitwiseAND(-2)
     live = parts.groupBy("key").agg(F.min(line_of).alias("a"), F.max(line_of).alias("b"), F.min(F.col("id").bitwiseAND(1)).alias("p")).where("a < b and p = 0").select("key")
     hits = materialize(parts.join(live, "key").distinct(), "hits")
@@ -118,13 +116,17 @@ def near_lines(lines: DataFrame, firsts: DataFrame, edits: int, min_chars: int,
     pairs = materialize(probe.join(index, "key").where("r_id <> s_id").select("r_id", "s_id").distinct(), "pairs")
     r = text.select(F.col("id").alias("r_id"), F.col("h1").alias("r1"), F.col("h2").alias("r2"), F.col("line").alias("r"), F.col("ord").alias("r_ord"))
     s = text.select(F.col("id").alias("s_id"), F.col("h1").alias("s1"), F.col("h2").alias("s2"), F.col("line").alias("s"), F.col("ord").alias("s_ord"))
-    both = pairs.join(r, "r_id").join(s, "s_id").select("*", F.split("r", "").alias("rc"), F.split("s", "").alias("sc"))
-    close = both.where(banded_distance(F.col("rc"), F.col("sc"), edits) <= edits)
+    both = pairs.join(r, "r_id").join(s, "s_id")
+    if verify == "bits":
+        both = both.select("*", F.split("r", "").alias("rc"), F.split("s", "").alias("sc"))
+        close = both.where(banded_distance(F.col("rc"), F.col("sc"), edits) <= edits)
+    else:
+        close = both.where(F.levenshtein("r", "s", edits) >= 0)
     later = F.when(F.col("r_ord") > F.col("s_ord"), F.struct(F.col("r1").alias("h1"), F.col("r2").alias("h2"))).when(F.col("r_ord") < F.col("s_ord"), F.struct(F.col("s1").alias("h1"), F.col("s2").alias("h2")))
     return close.select(later.alias("x")).where("x is not null").select("x.h1", "x.h2").distinct()
 
 
-def drop_repeated_lines(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", edits: int = 2, min_exact: int = 10, min_chars: int = 32) -> DataFrame:
+def drop_repeated_lines(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", edits: int = 2, min_exact: int = 10, min_chars: int = 32, verify: str = "bits") -> DataFrame:
     """Every row of ``docs``, without the lines that repeat earlier ones.
 
     A line of ``min_exact`` characters or more goes if an equal line comes earlier (by
@@ -144,7 +146,7 @@ def drop_repeated_lines(docs: DataFrame, doc_id: str = "doc_id", text: str = "te
     gone = F.col("ord") > F.col("first")
     known = firsts.select("h1", "h2", "first")
     if edits:
-        near = near_lines(lines, firsts, edits, max(min_chars, edits + 1)).withColumn("near", F.lit(True))
+        near = near_lines(lines, firsts, edits, max(min_chars, edits + 1), verify).withColumn("near", F.lit(True))
         known = known.join(near, ["h1", "h2"], "left")
         gone = gone | F.coalesce("near", F.lit(False))
     removed = lines.select("row_key", "ord", "pos", "h1", "h2").join(known, ["h1", "h2"]).where(gone)
