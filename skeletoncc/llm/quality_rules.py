@@ -109,16 +109,12 @@ def vote_sql(rule: tuple[str, str, str]) -> str:
     return f"CASE WHEN {rule[1]} THEN -1 WHEN {rule[2]} THEN 1 ELSE 0 END"
 
 
-def _likelihoods(params: dict[str, float], rules) -> tuple[str, str]:
-    """SQL of P(good, votes) and P(bad, votes) for vote columns v_<rule>."""
+def likelihood_sql(rules) -> tuple[str, str]:
+    """SQL of P(good, votes) and P(bad, votes) over the columns v_<rule>, good, g_<rule> and b_<rule>."""
     def product(prior: str, side: str, right: int) -> str:
-        terms = [prior]
-        for name, *_ in rules:
-            p = f"{params[f'{side}_{name}']!r}D"
-            terms.append(f"CASE v_{name} WHEN {right} THEN {p} WHEN {-right} THEN 1D - {p} ELSE 1D END")
-        return " * ".join(f"({t})" for t in terms)
+        return " * ".join([f"({prior})", *(f"(CASE v_{n} WHEN {right} THEN {side}_{n} WHEN {-right} THEN 1 - {side}_{n} ELSE 1 END)" for n, *_ in rules)])
 
-    return product(f"{params['good']!r}D", "g", 1), product(f"1D - {params['good']!r}D", "b", -1)
+    return product("good", "g", 1), product("1 - good", "b", -1)
 
 
 def estimate(votes: DataFrame, rules=RULES, rounds: int = ROUNDS, start: dict = START, prior_votes: float = PRIOR_VOTES) -> dict[str, float]:
@@ -131,14 +127,16 @@ def estimate(votes: DataFrame, rules=RULES, rounds: int = ROUNDS, start: dict =
     names = [r[0] for r in rules]
     patterns = materialize(votes.groupBy(*[f"v_{n}" for n in names]).agg(F.count("*").alias("n")).coalesce(1), "patterns")
     params = {"good": start["good"]} | {f"g_{n}": start["right_on_good"] for n in names} | {f"b_{n}": start["right_on_bad"] for n in names}
+    good, bad = likelihood_sql(rules)
+    sums = [F.sum("wg").alias("good"), F.sum("n").alias("all")]
+    for name in names:
+        v = F.col(f"v_{name}")
+        sums += [F.sum(F.when(v == 1, F.col("wg")).otherwise(0.0)).alias(f"gr_{name}"), F.sum(F.when(v != 0, F.col("wg")).otherwise(0.0)).alias(f"gn_{name}")]
+        sums += [F.sum(F.when(v == -1, F.col("wb")).otherwise(0.0)).alias(f"br_{name}"), F.sum(F.when(v != 0, F.col("wb")).otherwise(0.0)).alias(f"bn_{name}")]
     for _ in range(rounds):
-        good, bad = _likelihoods(params, rules)
-        weighed = patterns.selectExpr("*", f"{good} AS lg", f"{bad} AS lb").selectExpr("*", "n * lg / (lg + lb) AS wg", "n * lb / (lg + lb) AS wb")
-        sums = [F.sum("wg").alias("good"), F.sum("n").alias("all")]
-        for name in names:
-            v = F.col(f"v_{name}")
-            sums += [F.sum(F.when(v == 1, F.col("wg")).otherwise(0.0)).alias(f"gr_{name}"), F.sum(F.when(v != 0, F.col("wg")).otherwise(0.0)).alias(f"gn_{name}")]
-            sums += [F.sum(F.when(v == -1, F.col("wb")).otherwise(0.0)).alias(f"br_{name}"), F.sum(F.when(v != 0, F.col("wb")).otherwise(0.0)).alias(f"bn_{name}")]
+        # the values come as a one-row table, so that every round runs the same compiled code
+        current = votes.sparkSession.createDataFrame([tuple(params.values())], ", ".join(f"{n} double" for n in params))
+        weighed = patterns.join(F.broadcast(current)).selectExpr("*", f"{good} AS lg", f"{bad} AS lb").selectExpr("*", "n * lg / (lg + lb) AS wg", "n * lb / (lg + lb) AS wb")
         row = weighed.agg(*sums).first()
         if not row["all"]:
             break
@@ -160,9 +158,10 @@ def score_quality(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", r
     slim = docs.select(F.col(f"`{doc_id}`").alias("doc_id"), *[F.col(f"`{c}`") for c in keep], F.col(f"`{text}`").alias("_text"))
     counts = materialize(text_counts(slim, "_text", ("doc_id", *keep)), "counts")
     votes = counts.selectExpr("*", *[f"{vote_sql(r)} AS v_{r[0]}" for r in rules])
-    good, bad = _likelihoods(estimate(votes, rules, rounds), rules)
+    params = estimate(votes, rules, rounds)
+    good, bad = likelihood_sql(rules)
     names = ["doc_id", *keep, "n_words", "word_chars", "n_symbols", "n_lines", "n_dup_lines", "n_repeat_words", "n_upper"]
-    scored = votes.selectExpr("*", f"{good} AS lg", f"{bad} AS lb").selectExpr(*[f"`{n}`" for n in names], f"({BASE_FAILED}) AS base_failed", "lg / (lg + lb) AS p_good")
+    scored = votes.selectExpr("*", *[f"{v!r}D AS {n}" for n, v in params.items()]).selectExpr("*", f"{good} AS lg", f"{bad} AS lb").selectExpr(*[f"`{n}`" for n in names], f"({BASE_FAILED}) AS base_failed", "lg / (lg + lb) AS p_good")
     return scored.withColumn("kept", ~F.col("base_failed") & (F.col("p_good") >= threshold))
 
 
@@ -190,10 +189,7 @@ def verdict_sql(table: str = "documents", keep: str = "doc_id", rules=RULES, rou
     """DuckDB SQL of ``score_quality``, as the body of a WITH list ending in ``verdict``."""
     names = [r[0] for r in rules]
 
-    def product(prior: str, side: str, right: int) -> str:
-        return " * ".join([f"({prior})", *(f"(CASE v_{n} WHEN {right} THEN {side}_{n} WHEN {-right} THEN 1.0 - {side}_{n} ELSE 1.0 END)" for n in names)])
-
-    good, bad = product("good", "g", 1), product("1.0 - good", "b", -1)
+    good, bad = likelihood_sql(rules)
     parts = [f"counts AS ({counts_sql(table, keep)})", f"votes AS (SELECT *, {', '.join(f'{vote_sql(r)} AS v_{r[0]}' for r in rules)} FROM counts)"]
     parts.append(f"patterns AS MATERIALIZED (SELECT {', '.join(f'v_{n}' for n in names)}, count(*)::DOUBLE AS n FROM votes GROUP BY ALL)")
     start = [f"{START['good']}::DOUBLE AS good"] + [f"{START['right_on_good']}::DOUBLE AS g_{n}, {START['right_on_bad']}::DOUBLE AS b_{n}" for n in names]
