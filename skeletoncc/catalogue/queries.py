@@ -1,11 +1,20 @@
-"""Query and oracle registry."""
+"""All registered queries."""
 
 from __future__ import annotations
 
-QUERIES: dict = {}
-ORACLES: dict[str, str] = {}
+from pyspark.sql import DataFrame
 
+from skeletoncc.catalogue import clustering, matrices, streams, surroundings  # noqa: F401
+from skeletoncc.catalogue.registry import ORACLES, QUERIES
 
-def flagship(spark, sf_dir):
-    """Number of documents, until the engine is in place."""
-    return spark.read.parquet(f"{sf_dir}/customer.parquet").select("c_custkey")
+__all__ = ["ORACLES", "QUERIES", "flagship"]
+
+
+def flagship(spark, sf_dir: str) -> DataFrame:
+    """(id, cluster, class): rows of the planted matrix, their skeleton cluster and planted block."""
+    from skeletoncc import sources as S
+    from skeletoncc.methods.skeleton import SkeletonCoClusterer
+
+    mat = S.planted_tables(spark, sf_dir, 150, 0.05).stored()
+    model = SkeletonCoClusterer(5, 5, "kmeans", max_iter=5).fit(mat)
+    return model.row_labels.join(S.planted_truth(mat.axis("row"), 150), "id")
