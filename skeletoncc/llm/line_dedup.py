@@ -4,9 +4,10 @@ Equal lines meet by hash. For lines within ``edits`` edits, each distinct line i
 into edits + 1 segments, one of which any near line must contain unchanged, at a place
 that the lengths and the segment's number confine. Segments and the substrings that may
 match them meet on one hash of (length, number, substring). Only keys under which two
-different lines meet go on; the pairs are verified by a banded bit-parallel edit distance
-written in higher-order functions, or (``verify="banded"``) by the built-in distance with
-a threshold, with equal results.
+different lines meet go on; the pairs are verified by the built-in edit distance with a
+threshold, which fills a band of the matrix, or (``verify="bits"``) by a banded
+bit-parallel one written in higher-order functions, equal in results but thousands of
+interpreted steps for each pair.
 """
 
 from __future__ import annotations
@@ -96,7 +97,7 @@ def long_lines(docs: DataFrame, min_exact: int) -> DataFrame:
     return keyed.where(F.length("line") >= min_exact).select("row_key", ordered.alias("ord"), "pos", "line", F.xxhash64("line").alias("h1"), F.xxhash64(F.lit("line"), "line").alias("h2"))
 
 
-def near_lines(lines: DataFrame, firsts: DataFrame, edits: int, min_chars: int, verify: str = "bits", broadcast_rows: int = 500_000) -> DataFrame:
+def near_lines(lines: DataFrame, firsts: DataFrame, edits: int, min_chars: int, verify: str = "banded", broadcast_rows: int = 500_000) -> DataFrame:
     """(h1, h2) of distinct lines within ``edits`` edits of a line that first occurs earlier."""
     total = firsts.agg(F.sum("n")).first()[0] or 0
     # lines with over 1 / HOT_SHARE of all occurrences are fewer than HOT_SHARE: a bounded table
@@ -126,7 +127,7 @@ def near_lines(lines: DataFrame, firsts: DataFrame, edits: int, min_chars: int,
     return close.select(later.alias("x")).where("x is not null").select("x.h1", "x.h2").distinct()
 
 
-def drop_repeated_lines(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", edits: int = 2, min_exact: int = 10, min_chars: int = 32, verify: str = "bits") -> DataFrame:
+def drop_repeated_lines(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", edits: int = 2, min_exact: int = 10, min_chars: int = 32, verify: str = "banded") -> DataFrame:
     """Every row of ``docs``, without the lines that repeat earlier ones.
 
     A line of ``min_exact`` characters or more goes if an equal line comes earlier (by
