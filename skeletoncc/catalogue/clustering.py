@@ -79,12 +79,12 @@ def two_column_rows(spark, d):
     basis = D.basis_of(D.sketch_gram(sketch, 2))
     u = D.left_basis(sketch, basis)
     probs = P.axis_probs(P.axis_norms(mat, "row"))
-    first = P.draw_race(probs, 1, 5).join(u, "id").first()
+    first = P.draw_race(probs, M, 5).join(u, "id").orderBy("key", "id").first()
     rows = D.Sample.weighted([first["id"]], [first["prob"]])
     return mat, u, rows, np.array([first["u"]])
 
 
-@query("row_weights_2col", f"""WITH {TWO}, v AS ({INVERSE}), s AS ({Q.race_sql(Q.probs_sql(Q.norms_sql(PLANTED, 'row')), 1, 5)}), sb AS (SELECT s.prob, b.b0 AS s0, b.b1 AS s1 FROM s JOIN b USING (id))
+@query("row_weights_2col", f"""WITH {TWO}, v AS ({INVERSE}), s AS ({Q.race_sql(Q.probs_sql(Q.norms_sql(PLANTED, 'row')), 150, 5)}), sb AS (SELECT s.prob, b.b0 AS s0, b.b1 AS s1 FROM s JOIN b USING (id) ORDER BY key, s.id LIMIT 1)
 SELECT id, round((b0 * s0 * i00 + (b0 * s1 + b1 * s0) * i01 + b1 * s1 * i11) / prob, 4) AS w FROM b, v, sb""")
 def row_weights_2col(spark, d):
     _, u, rows, left = two_column_rows(spark, d)
