@@ -12,6 +12,8 @@ interpreted steps for each pair.
 
 from __future__ import annotations
 
+from functools import reduce
+
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -19,6 +21,8 @@ from skeletoncc.llm.store import materialize
 
 HOT_SHARE = 10_000
 LONGEST_BAND = 20
+#: letters whose counts are compared before a pair is made
+LETTERS = "etaonisrhdlu "
 
 
 def placements(edits: int) -> list[tuple[int, int, int, int]]:
@@ -110,20 +114,25 @@ def near_lines(lines: DataFrame, firsts: DataFrame, edits: int, min_chars: int,
     wanted = hits.select(line_of.alias("id")).distinct()
     if wanted.count() <= broadcast_rows:
         wanted = F.broadcast(wanted)
-    text = lines.withColumn("id", F.col("h1").bitwiseAND(-2)).join(wanted, "id").groupBy("id", "h1", "h2", "line").agg(F.min("ord").alias("ord"))
+    counts = [(F.length("line") - F.length(F.translate("line", x, ""))).alias(f"c{k}") for k, x in enumerate(LETTERS)]
+    text = lines.withColumn("id", F.col("h1").bitwiseAND(-2)).join(wanted, "id").groupBy("id", "h1", "h2", "line").agg(F.min("ord").alias("ord")).select("*", *counts)
     text = materialize(text, "lines")
-    index = hits.where("id & 1 = 0").select("key", F.col("id").alias("s_id"))
-    probe = hits.where("id & 1 = 1").select("key", F.col("id").bitwiseAND(-2).alias("r_id"))
-    pairs = materialize(probe.join(index, "key").where("r_id <> s_id").select("r_id", "s_id").distinct(), "pairs")
-    r = text.select(F.col("id").alias("r_id"), F.col("h1").alias("r1"), F.col("h2").alias("r2"), F.col("line").alias("r"), F.col("ord").alias("r_ord"))
-    s = text.select(F.col("id").alias("s_id"), F.col("h1").alias("s1"), F.col("h2").alias("s2"), F.col("line").alias("s"), F.col("ord").alias("s_ord"))
-    both = pairs.join(r, "r_id").join(s, "s_id")
+    letters = [f"c{k}" for k in range(len(LETTERS))]
+    known = hits.select("key", line_of.alias("id"), F.col("id").bitwiseAND(1).alias("probe")).join(text.select("id", "h1", "h2", *letters), "id")
+    side = lambda probe, tag: known.where(F.col("probe") == probe).select("key", *[F.col(c).alias(tag + c) for c in ("h1", "h2", *letters)])
+    # an edit changes the letter counts by two at most in all, so most pairs end inside the join
+    apart = reduce(lambda a, c: a + F.abs(F.col(f"r_{c}") - F.col(f"s_{c}")), letters, F.lit(0))
+    other = (F.col("r_h1") != F.col("s_h1")) | (F.col("r_h2") != F.col("s_h2"))
+    r, s = side(1, "r_"), side(0, "s_").withColumnRenamed("key", "s_key")
+    pairs = materialize(r.join(s, (F.col("key") == F.col("s_key")) & other & (apart <= 2 * edits)).select("r_h1", "r_h2", "s_h1", "s_h2").distinct(), "pairs")
+    of = lambda tag: text.select(*[F.col(c).alias(f"{tag}_{c}") for c in ("h1", "h2", "line", "ord")])
+    both = pairs.join(of("r"), ["r_h1", "r_h2"]).join(of("s"), ["s_h1", "s_h2"])
     if verify == "bits":
-        both = both.select("*", F.split("r", "").alias("rc"), F.split("s", "").alias("sc"))
+        both = both.select("*", F.split("r_line", "").alias("rc"), F.split("s_line", "").alias("sc"))
         close = both.where(banded_distance(F.col("rc"), F.col("sc"), edits) <= edits)
     else:
-        close = both.where(F.levenshtein("r", "s", edits) >= 0)
-    later = F.when(F.col("r_ord") > F.col("s_ord"), F.struct(F.col("r1").alias("h1"), F.col("r2").alias("h2"))).when(F.col("r_ord") < F.col("s_ord"), F.struct(F.col("s1").alias("h1"), F.col("s2").alias("h2")))
+        close = both.where(F.levenshtein("r_line", "s_line", edits) >= 0)
+    later = F.when(F.col("r_ord") > F.col("s_ord"), F.struct(F.col("r_h1").alias("h1"), F.col("r_h2").alias("h2"))).when(F.col("r_ord") < F.col("s_ord"), F.struct(F.col("s_h1").alias("h1"), F.col("s_h2").alias("h2")))
     return close.select(later.alias("x")).where("x is not null").select("x.h1", "x.h2").distinct()
 
 
