@@ -58,7 +58,7 @@ class OrthogonalTriFactor:
     def fit(self, mat: CellMatrix) -> CoClusterModel:
         mat.validate(nonneg=True)
         rows, cols = materialize(start_factor(mat.axis("row"), self.k, self.seed), "f"), materialize(start_factor(mat.axis("col"), self.l, self.seed + 1), "g")
-        core = np.full((self.k, self.l), 1.0)
+        core = 0.2 + np.eye(self.k, self.l)
         frob = mat.cells.agg(F.sum(F.col("value") * F.col("value"))).first()[0] or 0.0
         history, previous = [], None
         for i in range(1, self.max_iter + 1):
