@@ -54,13 +54,13 @@ def _neighbours(sorted_keys: Column, n: Column) -> Column:
     return F.filter(F.concat(left, right), lambda x: x.isNotNull())
 
 
-def repeat_words(words: Column, run: int = 3) -> tuple[list[tuple[str, Column]], Column]:
+def repeat_words(words: Column, run: int = 3, wide_from: int = 1 << 24) -> tuple[list[tuple[str, Column]], Column]:
     """Steps (columns to add in turn) and the number of words in runs that occur twice or more.
 
     Texts without a repeated run stop after one hash-set pass. Elsewhere positions are
     packed below 40 bits of the run's hash and sorted as plain longs, once with either
-    end of the hash, so that a position counts only if both ends agree. Texts of over
-    2**24 words sort (hash, position) structures instead.
+    end of the hash, so that a position counts only if both ends agree. Texts of
+    ``wide_from`` words or more (positions need 24 bits) sort (hash, position) structures instead.
     """
     n = F.size(words)
     hashed = F.transform(words, lambda x: F.xxhash64(x))
@@ -70,7 +70,7 @@ def repeat_words(words: Column, run: int = 3) -> tuple[list[tuple[str, Column]],
     size = F.size("_r")
     pairs = F.array_sort(F.transform("_r", lambda x, i: F.struct(x.alias("h"), i.cast("long").alias("i"))))
     wide = F.concat(*[F.filter(F.zip_with("_p", F.slice("_p", F.lit(2), size), lambda a, b: F.when(a.h == b.h, x(a, b))), lambda x: x.isNotNull()) for x in (lambda a, b: a.i, lambda a, b: b.i)])
-    small = size < (1 << 24)
+    small = size < wide_from
     none = F.array().cast("array<bigint>")
     steps = [
         ("_h", hashed),

@@ -162,11 +162,12 @@ def test_quality_counts(docs, texts, nothing):
     assert score_quality(nothing).count() == 0
 
 
-def test_repeat_words_of_giant_texts_takes_the_wide_path(spark):
+@pytest.mark.parametrize("wide_from", [1 << 24, 2])
+def test_repeat_words_on_both_paths(spark, wide_from):
     from skeletoncc.llm.quality_rules import repeat_words, word_array
 
     df = spark.createDataFrame([("a b c d a b c",), ("a a a a",), ("a b",), ("",)], "t string").withColumn("_w", word_array(F.col("t")))
-    steps, total = repeat_words(F.col("_w"))
+    steps, total = repeat_words(F.col("_w"), wide_from=wide_from)
     for name, c in steps:
         df = df.withColumn(name, c)
     assert [r[0] for r in df.select(total).collect()] == [6, 4, 0, 0]
