@@ -17,7 +17,7 @@ def rounded(df, *names, places=4):
 
 
 for _name, _maker, _sql, _places in (
-    ("partsupp", S.partsupp, Q.PARTSUPP, 2), ("embed", S.embed, Q.EMBED, 6), ("docterm", S.docterm, Q.DOCTERM, 2), ("brandnation", S.brandnation, Q.BRANDNATION, 2),
+    ("partsupp", S.partsupp, Q.PARTSUPP, 2), ("embed", S.embed, Q.EMBED, 6), ("docterm", S.docterm, Q.DOCTERM, 2), ("brandnation", S.brandnation, Q.BRANDNATION, 5),
     ("custmonth", S.custmonth, Q.CUSTMONTH, 2), ("useract", S.useract, Q.USERACT, 2), ("hostterm", S.hostterm, Q.HOSTTERM, 2), ("convterm", S.convterm, Q.CONVTERM, 2),
 ):
     query(f"cells_{_name}", f"SELECT row_id, col_id, round(value, {_places}) AS value FROM ({_sql})")(lambda spark, d, f=_maker, p=_places: rounded(f(spark, d), "value", places=p))
