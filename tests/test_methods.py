@@ -200,12 +200,34 @@ def test_plans(spark, small, tmp_path):
     assert "SinglePartition" not in plan_text(P.axis_norms(mat, "row"))
 
 
-def test_streams_without_batches_equal(spark):
+def test_running_norms_equal_the_batch(spark):
     from skeletoncc import streaming as T
 
-    df = spark.createDataFrame([("g", 0.1)] * 30 + [("g", 5.0)] * 10, "group string, d double")
-    query = T.stream_drift
-    assert callable(query)
     cells = spark.createDataFrame([(1, 1, 2.0), (1, 2, 1.0)], "row_id bigint, col_id bigint, value double")
     assert T.replay(spark, cells, lambda s: T.stream_norms(s, "row"), 2).collect()[0]["norm"] == 5.0
-    assert df.count() == 40
+
+
+def test_drift_asks_for_a_refit(spark, tmp_path):
+    from skeletoncc import streaming as T
+
+    df = spark.createDataFrame([("g", 0.1)] * 30 + [("g", 5.0)] * 10 + [("h", 5.0)] * 40, "group string, d double")
+    df.coalesce(1).write.parquet(f"{tmp_path}/in")
+    stream = spark.readStream.schema(df.schema).parquet(f"{tmp_path}/in")
+    job = T.stream_drift(stream, 0.5, 0.2).writeStream.format("memory").queryName("drift").outputMode("update").option("checkpointLocation", f"{tmp_path}/c").trigger(availableNow=True).start()
+    job.awaitTermination()
+    got = {r["group"]: (r["n"], r["low"], r["refit"]) for r in spark.table("drift").collect()}
+    assert got == {"g": (40, 30, True), "h": (40, 0, False)}
+
+
+def test_new_rows_are_labelled_per_batch(spark, small, tmp_path):
+    from skeletoncc import streaming as T
+
+    mat, _ = small
+    model = SkeletonCoClusterer(3, 3, m_prime=6, n_prime=6, tau=1.0).fit(mat)
+    mat.cells.coalesce(1).write.parquet(f"{tmp_path}/in")
+    stream = spark.readStream.schema(mat.cells.schema).parquet(f"{tmp_path}/in")
+    found = {}
+    job = T.stream_assign(model, stream, lambda df, n: found.update({r["id"]: r["cluster"] for r in df.where("placed").collect()})).option("checkpointLocation", f"{tmp_path}/c").trigger(availableNow=True).start()
+    job.awaitTermination()
+    fitted = {r["id"]: r["cluster"] for r in model.row_labels.collect()}
+    assert found and all(fitted[i] == c for i, c in found.items())
