@@ -134,8 +134,11 @@ def learn_vocabulary(docs: DataFrame, text: str = "text", most_words: int = 20_0
 
 def train(docs: DataFrame, vocabulary: Vocabulary, doc_id: str = "doc_id", text: str = "text", most_docs: int = 300, most_words: int = 200_000) -> WindowNetwork:
     """Fit on at most ``most_docs`` documents (smallest hash of id) and ``most_words`` of their words."""
-    rows = docs.where(f"`{text}` is not null").orderBy(F.xxhash64(f"`{doc_id}`", F.length(f"`{text}`")), f"`{doc_id}`").select(
-        F.slice(word_array(F.col(f"`{text}`")), 1, most_words).alias("w")).limit(most_docs).collect()
+    slim = docs.where(f"`{text}` is not null").select(F.col(f"`{doc_id}`").alias("doc_id"), F.col(f"`{text}`").alias("text"))
+    order = [F.xxhash64("doc_id"), F.col("doc_id")]
+    # ids alone are sorted; only the chosen documents' words travel
+    chosen = slim.select("doc_id").where("doc_id is not null").orderBy(*order).limit(most_docs).distinct()
+    rows = slim.join(F.broadcast(chosen), "doc_id").orderBy(*order, F.xxhash64("text")).select(F.slice(word_array(F.col("text")), 1, most_words).alias("w")).limit(most_docs).collect()
     ids = [vocabulary.ids(r["w"]) for r in rows]
     net = WindowNetwork(vocabulary.size, vocabulary.base)
     if sum(map(len, ids)):
