@@ -71,7 +71,10 @@ def top_k(queries: DataFrame, data: DataFrame, k: int = 10, n_pivots: int = 64,
     if not dim:
         return queries.sparkSession.createDataFrame([], "query_id long, rank int, vec_id long, score long")
     dim = max(dim, queries.agg(F.max(F.size("v"))).first()[0] or 0)
-    probe = data.orderBy(F.xxhash64("vec_id", "v"), "vec_id").limit(max(n_probe, n_pivots)).toPandas()
+    n_data, wanted = data.count(), max(n_probe, n_pivots)
+    # a hash keeps about eight times the rows wanted, so that few are sorted and sent
+    few = data.where(F.pmod(F.xxhash64("vec_id", "v"), F.lit(1 << 40)) <= int(min(1.0, 8 * wanted / max(1, n_data)) * (1 << 40)))
+    probe = few.orderBy(F.xxhash64("vec_id", "v"), "vec_id").limit(wanted).toPandas()
     probe_ids = probe.vec_id.to_numpy(np.int64)
     probes = np.array([[*v, *[0] * (dim - len(v))] for v in probe.v], np.int64).reshape(-1, dim)
     pivots = np.unique(probes[:n_pivots], axis=0).astype(np.float64)
@@ -92,7 +95,6 @@ def top_k(queries: DataFrame, data: DataFrame, k: int = 10, n_pivots: int = 64,
         return queries.sparkSession.createDataFrame([], "query_id long, rank int, vec_id long, score long")
     cells = summary.cell.to_numpy(np.int32)
     centres, radii, floors = pivots[cells], summary.radius.to_numpy(), summary.floor.to_numpy().astype(np.float64)
-    n_data = data.count()
     data_slices = max(1, -(-n_data // rows_per_task))
     query_slices = {int(c): -(-int(n) // queries_per_task) for c, n in zip(summary.cell, summary.n, strict=True)}
 
