@@ -117,12 +117,14 @@ def near_lines(lines: DataFrame, firsts: DataFrame, edits: int, min_chars: int,
     counts = [(F.length("line") - F.length(F.translate("line", x, ""))).alias(f"c{k}") for k, x in enumerate(LETTERS)]
     text = lines.withColumn("id", F.col("h1").bitwiseAND(-2)).join(wanted, "id").groupBy("id", "h1", "h2", "line").agg(F.min("ord").alias("ord")).select("*", *counts)
     text = materialize(text, "lines")
-    letters = [f"c{k}" for k in range(len(LETTERS))]
+    text = text.withColumn("size", F.length("line"))
+    letters = ["size", *[f"c{k}" for k in range(len(LETTERS))]]
     known = hits.select("key", line_of.alias("id"), F.col("id").bitwiseAND(1).alias("probe")).join(text.select("id", "h1", "h2", *letters), "id")
     side = lambda probe, tag: known.where(F.col("probe") == probe).select("key", *[F.col(c).alias(tag + c) for c in ("h1", "h2", *letters)])
     # an edit changes the letter counts by two at most in all, so most pairs end inside the join
-    apart = reduce(lambda a, c: a + F.abs(F.col(f"r_{c}") - F.col(f"s_{c}")), letters, F.lit(0))
-    other = (F.col("r_h1") != F.col("s_h1")) | (F.col("r_h2") != F.col("s_h2"))
+    apart = reduce(lambda a, c: a + F.abs(F.col(f"r_{c}") - F.col(f"s_{c}")), letters[1:], F.lit(0))
+    # lines of equal length find each other both ways; one way is enough
+    other = (F.col("r_size") > F.col("s_size")) | ((F.col("r_size") == F.col("s_size")) & (F.struct("r_h1", "r_h2") > F.struct("s_h1", "s_h2")))
     r, s = side(1, "r_"), side(0, "s_").withColumnRenamed("key", "s_key")
     pairs = materialize(r.join(s, (F.col("key") == F.col("s_key")) & other & (apart <= 2 * edits)).select("r_h1", "r_h2", "s_h1", "s_h2").distinct(), "pairs")
     of = lambda tag: text.select(*[F.col(c).alias(f"{tag}_{c}") for c in ("h1", "h2", "line", "ord")])
