@@ -379,6 +379,43 @@ def test_pipeline_stages_keep_columns(spark, docs):
     assert e.count() == d.count() and e.where("n_tokens > 0").count() > 0
 
 
+def test_pipeline_drops_near_copies(spark):
+    import corpus_pipeline as P
+    from skeletoncc.llm.near_copies import near_copies
+
+    rng = random.Random(5)
+    rows = []
+    for i in range(60):
+        base = [f"w{rng.randrange(4000)}" for _ in range(rng.choice([3, 60, 100, 200, 400]))]
+        for j in range(4):
+            copy = list(base)
+            for _ in range(j and rng.choice([0, 1, 2, 4])):
+                copy[rng.randrange(len(copy))] = f"q{rng.randrange(99)}"
+            rows.append((10 * i + j, " ".join(copy).upper() if j == 2 else "\n".join(copy)))
+    rows += [(2000, None), (2001, ""), (2002, rows[0][1]), (None, rows[4][1])]
+    sets = []
+    for _, t in rows:
+        w = words((t or "").lower())
+        sets.append({tuple(w[p : p + 5]) for p in range(max(1, len(w) - 4))} if w else set())
+    label = list(range(len(rows)))
+    near = [(a, b) for a in label for b in label if a < b and 5 * len(sets[a] & sets[b]) >= 4 * len(sets[a] | sets[b])]
+    changed = True
+    while changed:
+        changed = False
+        for a, b in near:
+            if label[a] != label[b]:
+                label[a] = label[b] = min(label[a], label[b])
+                changed = True
+    least = {}
+    for (i, _), x in zip(rows, label, strict=True):
+        if i is not None:
+            least[x] = min(least.get(x, i), i)
+    table = spark.createDataFrame([(i, t, "en", "s", 1) for i, t in rows], SCHEMA)
+    assert sorted((str(r["doc_id"]), r["component_id"]) for r in near_copies(table).collect()) == sorted((str(i), least[x]) for (i, _), x in zip(rows, label, strict=True))
+    assert sorted(r["doc_id"] for r in P.near_dedup(spark, table, "").collect()) == sorted(set(least.values())) and len(near) > 100
+    assert near_copies(table.limit(0)).count() == 0
+
+
 def test_held_out_fold(spark):
     from skeletoncc.llm.line_crf import held_out
 
