@@ -26,8 +26,8 @@ RUN = re.compile(r"[A-Za-z0-9+/_=-]+")
 DIGEST = re.compile(r"(?:[0-9a-f]+|[0-9A-F]+)")
 DIGEST_SIZES = {32, 40, 48, 56, 64, 96, 128}
 UUID = re.compile(r"[0-9a-fA-F]{8}-(?:[0-9a-fA-F]{4}-){3}[0-9a-fA-F]{12}")
-#: letters only, or words in one case with numbers, joined by separators
-IDENTIFIER = re.compile(r"[A-Za-z+/_=-]+|[0-9+/_=-]+|(?:[a-z]+[0-9]*[/_=-]*)+|(?:[A-Z]+[0-9]*[/_=-]*)+")
+#: letters only or digits only, with separators; the token ratio decides on all mixtures
+IDENTIFIER = re.compile(r"[A-Za-z+/_=-]+|[0-9+/_=-]+")
 IN_RUN = np.zeros(256, bool)
 IN_RUN[[*b"ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789+/_=-"]] = True
 

@@ -227,6 +227,24 @@ def test_secrets(spark):
     assert got[6]["spans"] == "random:4:25" and got[6]["base"] == ""
 
 
+def test_secrets_in_one_case():
+    import string
+    import time
+
+    from skeletoncc import _tokenizer_assets as P
+
+    from skeletoncc.llm.secret_scan import TokenEfficiency, random_spans
+
+    rng, measure = random.Random(6), TokenEfficiency(P.path("byte_bpe_50k.tiktoken"), P.PATTERN)
+    for letters in (string.ascii_lowercase + string.digits, string.ascii_uppercase + "234567"):
+        found = ["".join(rng.choice(letters) for _ in range(32)) for _ in range(300)]
+        assert sum(random_spans(f"x {s} y", measure, [], 20, 1.9) == [(2, 34, "random")] for s in found) > 290
+    start = time.monotonic()
+    for slug in ("release-notes-for-version2-of-the-engine", "user_profile_settings_page3_section4", "item1item2item3item4item5", "a" * 200 + "A1", "the-quick-brown-fox-" * 200 + "Z9"):
+        assert random_spans(slug, measure, [], 20, 1.9) == [], slug
+    assert time.monotonic() - start < 5
+
+
 def test_bpe_equals_the_library(docs, texts, nothing):
     from skeletoncc import _tokenizer_assets as P
     from tokenizers import Tokenizer
