@@ -1,8 +1,8 @@
 """Masked pseudo-likelihood of documents under a bidirectional window network.
 
 Every word of the corpus is counted. Frequent words are gathered into classes of about
-equal mass, rare ones into classes by length; a small network trained in numpy predicts
-the class of each token from the classes on both sides of it, and the word's share of
+equal mass, rare ones into classes by length; a small network trained in numpy on all
+texts predicts the class of each token from the classes on both sides of it, and the word's share of
 its class completes the conditional probability. A document's score is the sum of the
 logarithms over all its tokens.
 """
@@ -75,27 +75,43 @@ class WindowNetwork:
         return h, h @ self.out + self.bias
 
     def fit(self, cls: np.ndarray, owner: np.ndarray, epochs: int = 3, batch: int = 512, rate: float = 0.01, seed: int = 5) -> WindowNetwork:
+        """Go on training on the tokens of some texts."""
         ctx, rng = self.contexts(cls, owner), np.random.default_rng(seed)
-        moments = [np.zeros_like(p) for p in (self.tables, self.out, self.bias)]
+        if not hasattr(self, "moments"):
+            self.moments = [np.zeros_like(p) for p in (self.tables, self.out, self.bias)]
         for _ in range(epochs):
             order = rng.permutation(len(cls))
             for at in range(0, len(order), batch):
                 pick = order[at : at + batch]
-                h, z = self.forward(ctx[:, pick])
-                z -= z.max(axis=1, keepdims=True)
-                p = np.exp(z)
+                around = ctx[:, pick]
+                h, p = self.forward(around)
+                p -= p.max(axis=1, keepdims=True)
+                np.exp(p, out=p)
                 p /= p.sum(axis=1, keepdims=True)
                 p[np.arange(len(pick)), cls[pick]] -= 1
                 p /= len(pick)
                 dh = (p @ self.out.T) * (1 - h * h)
                 grads = [np.zeros_like(self.tables), h.T @ p, p.sum(axis=0)]
-                for k in range(len(ctx)):
-                    np.add.at(grads[0][k], ctx[k, pick], dh)
-                for value, m, g in zip((self.tables, self.out, self.bias), moments, grads, strict=True):
+                for k, c in enumerate(around):
+                    by = np.argsort(c, kind="stable")
+                    first = np.flatnonzero(np.diff(c[by], prepend=-1))
+                    grads[0][k, c[by[first]]] = np.add.reduceat(dh[by], first)
+                for value, m, g in zip((self.tables, self.out, self.bias), self.moments, grads, strict=True):
                     m += 0.01 * (g * g - m)
                     value -= rate * g / (np.sqrt(m) + 1e-4)
         return self
 
+    def weights(self) -> np.ndarray:
+        return np.concatenate([x.ravel() for x in (self.tables, self.out, self.bias, *self.moments)])
+
+    def with_weights(self, flat: np.ndarray) -> WindowNetwork:
+        parts, at = [], 0
+        for x in (self.tables, self.out, self.bias) * 2:
+            parts.append(flat[at : at + x.size].reshape(x.shape).astype(np.float32))
+            at += x.size
+        self.tables, self.out, self.bias, *self.moments = parts
+        return self
+
     def log_probs(self, cls: np.ndarray, owner: np.ndarray, block: int = 1 << 14) -> np.ndarray:
         """log P(class of each token | both sides)."""
         ctx = self.contexts(cls, owner)
@@ -132,18 +148,50 @@ def learn_vocabulary(docs: DataFrame, text: str = "text", most_words: int = 20_0
     return Vocabulary([r["word"] for r in rows], [r["n"] for r in rows], rare, n_classes)
 
 
-def train(docs: DataFrame, vocabulary: Vocabulary, doc_id: str = "doc_id", text: str = "text", most_docs: int = 300, most_words: int = 200_000) -> WindowNetwork:
-    """Fit on at most ``most_docs`` documents (smallest hash of id) and ``most_words`` of their words."""
-    slim = docs.where(f"`{text}` is not null").select(F.col(f"`{doc_id}`").alias("doc_id"), F.col(f"`{text}`").alias("text"))
-    order = [F.xxhash64("doc_id"), F.col("doc_id")]
-    # ids alone are sorted; only the chosen documents' words travel
-    chosen = slim.select("doc_id").where("doc_id is not null").orderBy(*order).limit(most_docs).distinct()
-    rows = slim.join(F.broadcast(chosen), "doc_id").orderBy(*order, F.xxhash64("text")).select(F.slice(word_array(F.col("text")), 1, most_words).alias("w")).limit(most_docs).collect()
-    ids = [vocabulary.ids(r["w"]) for r in rows]
+def _tokens(texts: list[str | None], vocabulary: Vocabulary) -> tuple[np.ndarray, np.ndarray, list[list[str]]]:
+    """Ids of all words laid end to end, number of words of each text, and the words."""
+    words = [[w.decode() for w in t.encode().split()] if t else [] for t in texts]
+    return vocabulary.ids([w for x in words for w in x]), np.array([len(x) for x in words], np.int64), words
+
+
+def train(docs: DataFrame, vocabulary: Vocabulary, text: str = "text", rounds: int = 4) -> WindowNetwork:
+    """Fit on every token of every text.
+
+    Texts are dealt to ``rounds`` by hash. In a round each partition goes on training
+    from the same weights with its texts, and the weights are averaged by tokens. Corpora
+    of under a million tokens are gone through three times.
+    """
     net = WindowNetwork(vocabulary.size, vocabulary.base)
-    if sum(map(len, ids)):
-        owner = np.repeat(np.arange(len(ids)), [len(i) for i in ids])[:most_words]
-        net.fit(vocabulary.cls[np.concatenate(ids)[:most_words]], owner)
+    net.moments = [np.zeros_like(p) for p in (net.tables, net.out, net.bias)]
+    epochs = 3 if vocabulary.base.sum() < 1e6 else 1
+    slim = docs.select(F.col(f"`{text}`").alias("text")).where("text is not null")
+    kind = "n double, w binary"
+
+    def total(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        n, w = 0.0, 0.0
+        for batch in batches:
+            for k, x in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
+                n, w = n + k, w + np.frombuffer(x)
+        if n:
+            yield pa.RecordBatch.from_arrays([pa.array([n]), pa.array([w.tobytes()], pa.binary())], ["n", "w"])
+
+    for r in range(rounds if vocabulary.base.sum() else 0):
+        def learn(batches: Iterator[pa.RecordBatch], start: WindowNetwork = net) -> Iterator[pa.RecordBatch]:
+            own, n = WindowNetwork(vocabulary.size, vocabulary.base).with_weights(start.weights()), 0
+            for batch in batches:
+                for at in range(0, batch.num_rows, 256):
+                    ids, sizes, _ = _tokens(batch.column(0).slice(at, 256).to_pylist(), vocabulary)
+                    if len(ids):
+                        own.fit(vocabulary.cls[ids], np.repeat(np.arange(len(sizes)), sizes), epochs)
+                        n += len(ids)
+            if n:
+                yield pa.RecordBatch.from_arrays([pa.array([float(n)]), pa.array([(own.weights().astype(np.float64) * n).tobytes()], pa.binary())], ["n", "w"])
+
+        part = slim.where(F.pmod(F.xxhash64("text"), F.lit(rounds)) == r)
+        rows = part.mapInArrow(learn, kind).repartition(16).mapInArrow(total, kind).collect()
+        if rows:
+            mean = sum(np.frombuffer(x["w"]) for x in rows) / sum(x["n"] for x in rows)
+            net = WindowNetwork(vocabulary.size, vocabulary.base).with_weights(mean)
     return net
 
 

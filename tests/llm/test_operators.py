@@ -210,6 +210,20 @@ def test_masked_lm_learns_order():
     assert net.log_probs(cls, owner).mean() > -0.2 > net.log_probs(shuffled, owner).mean()
 
 
+def test_masked_lm_trains_on_all_texts(spark):
+    from skeletoncc.llm.masked_lm import learn_vocabulary, train
+
+    # what follows "a" is seen only beyond the first 300 texts, or after very many words
+    rows = [(i, "a b " * 30 if i >= 400 else "c " * 60) for i in range(700)]
+    table = spark.createDataFrame([(i, t) for i, t in rows], "doc_id long, text string").orderBy("doc_id").coalesce(1)
+    long = spark.createDataFrame([(0, "c " * 250_000 + "a b " * 20_000)], "doc_id long, text string")
+    for df in (table, long):
+        vocabulary = learn_vocabulary(df, n_classes=3)
+        net = train(df, vocabulary)
+        cls = vocabulary.cls[vocabulary.ids(["a", "b"] * 50)]
+        assert len(set(vocabulary.cls[vocabulary.ids(["a", "b", "c"])])) > 1 and net.log_probs(cls, np.zeros(100, int)).mean() > -0.7
+
+
 def test_secrets(spark):
     from skeletoncc import _tokenizer_assets as P
 
