@@ -2,8 +2,8 @@
 
 Every word of the corpus is counted. Frequent words are gathered into classes of about
 equal mass, rare ones into classes by length; a small network trained in numpy on all
-texts predicts the class of each token from the classes on both sides of it, and the word's share of
-its class completes the conditional probability. A document's score is the sum of the
+texts predicts the class of each token from the classes on both sides of it, and the
+word's share of its class, by its own count, completes the conditional probability. A document's score is the sum of the
 logarithms over all its tokens.
 """
 
@@ -33,15 +33,20 @@ class Vocabulary:
         total = np.bincount(cls, counts_, n_classes + 1)
         share = np.log(counts_ / total[cls]) if len(words) else counts_
         self.index = {w: i for i, w in enumerate(words)}
+        self.n_rare = sum(k for _, k in rare.values())
+        self.words: DataFrame | None = None  # (word, n) of all words
         first = n_classes + 1
-        # a rare word: one of the different rare words of its length
+        # a rare word: its count, joined later, over those of all rare words of its length
         self.cls = np.concatenate([cls, first + np.arange(LENGTHS)]).astype(np.int32)
-        self.share = np.concatenate([share, [-np.log(max(1, rare.get(k, (0, 1))[1])) for k in range(LENGTHS)]])
+        self.share = np.concatenate([share, [-np.log(max(1, rare.get(k, (0, 0))[0])) for k in range(LENGTHS)]])
         self.size = first + LENGTHS
         self.base = np.full(self.size, 0.5)
         np.add.at(self.base, self.cls, np.concatenate([counts_, [rare.get(k, (0, 1))[0] for k in range(LENGTHS)]]))
         self.base[0] = 0.5
 
+    def __getstate__(self) -> dict:
+        return self.__dict__ | {"words": None}
+
     def ids(self, words: list[str]) -> np.ndarray:
         n, get = len(self.index), self.index.get
         return np.fromiter((i if (i := get(w)) is not None else n + min(len(w), LENGTHS) - 1 for w in words), np.int32, len(words))
@@ -145,7 +150,9 @@ def learn_vocabulary(docs: DataFrame, text: str = "text", most_words: int = 20_0
         n, k = named.get(b, (0, 0))
         named[b] = (n + r["n"], k + 1)
     rare = {b: (n - named.get(b, (0, 0))[0], k - named.get(b, (0, 0))[1]) for b, (n, k) in whole.items()}
-    return Vocabulary([r["word"] for r in rows], [r["n"] for r in rows], rare, n_classes)
+    vocabulary = Vocabulary([r["word"] for r in rows], [r["n"] for r in rows], rare, n_classes)
+    vocabulary.words = counts
+    return vocabulary
 
 
 def _tokens(texts: list[str | None], vocabulary: Vocabulary) -> tuple[np.ndarray, np.ndarray, list[list[str]]]:
@@ -202,23 +209,32 @@ def score_documents(docs: DataFrame, vocabulary: Vocabulary, net: WindowNetwork,
     no tokens, a sum of 0 and a null mean. Repeated rows get equal scores; other columns
     are not read.
     """
+    named = len(vocabulary.index)
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for at in range(0, batch.num_rows, 256):
                 part = batch.slice(at, 256)
-                texts = [t.encode().split() if t else [] for t in part.column(1).to_pylist()]
-                sizes = np.array([len(t) for t in texts])
-                sums = np.zeros(len(texts))
-                if sizes.sum():
-                    ids = np.concatenate([vocabulary.ids([w.decode() for w in t]) for t in texts])
-                    owner = np.repeat(np.arange(len(texts)), sizes)
+                ids, sizes, words = _tokens(part.column(1).to_pylist(), vocabulary)
+                sums, rare = np.zeros(len(sizes)), [[] for _ in words]
+                if len(ids):
+                    owner = np.repeat(np.arange(len(sizes)), sizes)
                     p = net.log_probs(vocabulary.cls[ids], owner) + vocabulary.share[ids]
-                    sums = np.bincount(owner, p, len(texts))
-                mean = pa.array(np.divide(sums, sizes, out=np.zeros(len(sums)), where=sizes > 0), mask=sizes == 0)
-                yield pa.RecordBatch.from_arrays([part.column(0), pa.array(sizes, pa.int64()), pa.array(sums), mean], ["doc_id", "n_tokens", "log_likelihood", "mean_log_likelihood"])
+                    sums = np.bincount(owner, p, len(sizes))
+                    before = np.cumsum(sizes) - sizes
+                    for j in np.flatnonzero(ids >= named):
+                        i = owner[j]
+                        rare[i].append(words[i][j - before[i]])
+                yield pa.RecordBatch.from_arrays([part.column(0), pa.array(sizes), pa.array(sums), pa.array(rare, pa.list_(pa.string()))], ["doc_id", "n_tokens", "log_likelihood", "rare"])
 
     slim = docs.select(F.col(f"`{doc_id}`").alias("doc_id"), F.col(f"`{text}`").alias("text"))
-    return slim.mapInArrow(run, f"doc_id {slim.schema['doc_id'].dataType.simpleString()}, n_tokens long, log_likelihood double, mean_log_likelihood double")
+    found = slim.mapInArrow(run, f"doc_id {slim.schema['doc_id'].dataType.simpleString()}, n_tokens long, log_likelihood double, rare array<string>")
+    if vocabulary.n_rare:
+        found = materialize(found.withColumn("row", F.monotonically_increasing_id()), "scores")
+        tokens = found.select("row", F.explode("rare").alias("word")).groupBy("row", "word").agg(F.count("*").alias("times"))
+        counted = tokens.join(vocabulary.words, "word").groupBy("row").agg(F.sum(F.col("times") * F.log("n")).alias("more"))
+        found = found.join(counted, "row", "left").withColumn("log_likelihood", F.col("log_likelihood") + F.coalesce("more", F.lit(0.0)))
+    return found.select("doc_id", "n_tokens", "log_likelihood", F.when(F.col("n_tokens") > 0, F.col("log_likelihood") / F.col("n_tokens")).alias("mean_log_likelihood"))
 
 
 def op5_masked_lm(spark, sf_dir):

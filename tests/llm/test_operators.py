@@ -210,6 +210,17 @@ def test_masked_lm_learns_order():
     assert net.log_probs(cls, owner).mean() > -0.2 > net.log_probs(shuffled, owner).mean()
 
 
+def test_masked_lm_counts_rare_words(spark):
+    from skeletoncc.llm.masked_lm import learn_vocabulary, score_documents, train
+
+    rows = [(i, "the of " * 40 + ("seen " if i < 30 else "typo " if i == 30 else "")) for i in range(32)] + [(90, "the seen of"), (91, "the typo of"), (91, "the typo of"), (None, None)]
+    table = spark.createDataFrame(rows, "doc_id long, text string")
+    vocabulary = learn_vocabulary(table, most_words=2, n_classes=2)
+    got = [(r["doc_id"], r["log_likelihood"]) for r in score_documents(table, vocabulary, train(table, vocabulary)).where("doc_id >= 90").collect()]
+    scores = dict(got)
+    assert len(got) == 3 and scores[90] - scores[91] == pytest.approx(np.log(31 / 3), rel=1e-6)
+
+
 def test_masked_lm_trains_on_all_texts(spark):
     from skeletoncc.llm.masked_lm import learn_vocabulary, train
 
