@@ -12,7 +12,7 @@ from pyspark.sql import functions as F
 from skeletoncc import sources as S
 from skeletoncc.matrix import CellMatrix
 from skeletoncc.methods.alternating import AlternatingCoClusterer
-from skeletoncc.methods.decompose import decompose_both
+from skeletoncc.methods.fused import decompose_both
 from skeletoncc.methods.measures import purity
 from skeletoncc.methods.sampling import axis_norms
 from skeletoncc.methods.skeleton import SkeletonCoClusterer

@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from dataclasses import dataclass, replace
+from dataclasses import dataclass
 
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
@@ -17,12 +17,18 @@ class CellMatrix:
     """cells(row_id bigint, col_id bigint, value double), zeros absent, one cell a place.
 
     ``rows`` and ``cols`` (id bigint) list the items of each axis, so that items without
-    a cell exist; by default they are the ids found in the cells.
+    a cell exist; by default they are the ids found in the cells. ``norms`` (axis, id,
+    n_cells, norm) keeps the squared norms of both axes beside the matrix.
     """
 
     cells: DataFrame
     rows: DataFrame | None = None
     cols: DataFrame | None = None
+    norms: DataFrame | None = None
+
+    def _with(self, cells: DataFrame) -> CellMatrix:
+        """Other cells on the same axes; what was kept for the old ones is dropped."""
+        return CellMatrix(cells, self.rows, self.cols)
 
     @staticmethod
     def of(df: DataFrame, row: str = "row_id", col: str = "col_id", value: str = "value", rows: DataFrame | None = None, cols: DataFrame | None = None) -> CellMatrix:
@@ -34,6 +40,8 @@ class CellMatrix:
     def axis(self, axis: str) -> DataFrame:
         """(id) of every item of an axis."""
         known = self.rows if axis == "row" else self.cols
+        if known is None and self.norms is not None:
+            return self.norms.where(F.col("axis") == axis).select("id")
         return known if known is not None else self.cells.select(F.col(AXES[axis]).alias("id")).distinct()
 
     def size(self, axis: str) -> int:
@@ -41,15 +49,30 @@ class CellMatrix:
 
     def transpose(self) -> CellMatrix:
         """Rows and columns change places; nothing is moved."""
-        return CellMatrix(self.cells.select(F.col("col_id").alias("row_id"), F.col("row_id").alias("col_id"), "value"), self.cols, self.rows)
+        norms = None if self.norms is None else self.norms.withColumn("axis", F.when(F.col("axis") == "row", "col").otherwise("row"))
+        return CellMatrix(self.cells.select(F.col("col_id").alias("row_id"), F.col("row_id").alias("col_id"), "value"), self.cols, self.rows, norms)
+
+    def near(self, axis: str, ids) -> DataFrame:
+        """Cells of some items of an axis; the ids are a sample, so the list that reaches the scan is bounded."""
+        return self.cells.where(F.col(AXES[axis]).isin(sorted(set(map(int, ids))))).select("row_id", "col_id", "value")
 
-    def stored(self) -> CellMatrix:
-        """Written once to the shared folder, for methods that scan it repeatedly."""
+    def stored(self, norms: bool = False) -> CellMatrix:
+        """Written once to the shared folder, for methods that scan it repeatedly; ``norms`` keeps those of both axes too."""
         keep = lambda df: None if df is None else materialize(df, "axis")
-        return CellMatrix(materialize(self.cells, "cells"), keep(self.rows), keep(self.cols))
+        out = CellMatrix(materialize(self.cells, "cells"), keep(self.rows), keep(self.cols))
+        return out.with_norms() if norms else out
+
+    def with_norms(self) -> CellMatrix:
+        """The same matrix with its norms kept; they are computed once."""
+        if self.norms is not None:
+            return self
+        v = F.col("value")
+        both = self.cells.groupingSets([["row_id"], ["col_id"]], "row_id", "col_id").agg(F.grouping("row_id").alias("g"), F.count("*").alias("n_cells"), F.sum(v * v).alias("norm"))
+        found = both.select(F.when(F.col("g") == 0, "row").otherwise("col").alias("axis"), F.coalesce("row_id", "col_id").alias("id"), "n_cells", "norm")
+        return CellMatrix(self.cells, self.rows, self.cols, materialize(found, "norms"))
 
     def map_value(self, value: Column) -> CellMatrix:
-        return replace(self, cells=self.cells.withColumn("value", value).where("value <> 0"))
+        return self._with(self.cells.withColumn("value", value).where("value <> 0"))
 
     def restrict(self, rows: list[int] | DataFrame | None = None, cols: list[int] | DataFrame | None = None) -> CellMatrix:
         """Cells of some rows and columns: short lists are pushed to the scan, tables are semi-joined."""
@@ -100,14 +123,14 @@ class CellMatrix:
     def joint(self) -> CellMatrix:
         """Cells as shares of the total."""
         total = self.cells.agg(F.sum("value").alias("total"))
-        return replace(self, cells=self.cells.crossJoin(F.broadcast(total)).select("row_id", "col_id", (F.col("value") / F.col("total")).alias("value")))
+        return self._with(self.cells.crossJoin(F.broadcast(total)).select("row_id", "col_id", (F.col("value") / F.col("total")).alias("value")))
 
     def normalize(self, axis: str = "row", how: str = "l1") -> CellMatrix:
         """Every row (or column) scaled to length one."""
         key = AXES[axis]
         length = F.sum(F.abs("value")) if how == "l1" else F.sqrt(F.sum(F.col("value") * F.col("value")))
         lengths = self.cells.groupBy(key).agg(length.alias("length"))
-        return replace(self, cells=self.cells.join(lengths, key).select("row_id", "col_id", (F.col("value") / F.col("length")).alias("value")))
+        return self._with(self.cells.join(lengths, key).select("row_id", "col_id", (F.col("value") / F.col("length")).alias("value")))
 
     def transform(self, how: str) -> CellMatrix:
         """log1p; tfidf over rows; scale to a largest magnitude of one; shift_nonnegative per column."""
@@ -117,20 +140,20 @@ class CellMatrix:
             m = self.size("row")
             df = self.cells.groupBy("col_id").agg(F.count("*").alias("df"))
             weighed = self.cells.join(df, "col_id").select("row_id", "col_id", (F.col("value") * F.log(F.lit(float(m)) / F.col("df"))).alias("value"))
-            return replace(self, cells=weighed.where("value <> 0"))
+            return self._with(weighed.where("value <> 0"))
         if how == "scale":
             top = self.cells.agg(F.max(F.abs("value")).alias("top"))
-            return replace(self, cells=self.cells.crossJoin(F.broadcast(top)).select("row_id", "col_id", (F.col("value") / F.col("top")).alias("value")))
+            return self._with(self.cells.crossJoin(F.broadcast(top)).select("row_id", "col_id", (F.col("value") / F.col("top")).alias("value")))
         if how == "shift_nonnegative":
             low = self.cells.groupBy("col_id").agg(F.min("value").alias("low"))
             shifted = self.cells.join(low, "col_id").select("row_id", "col_id", (F.col("value") - F.least("low", F.lit(0.0))).alias("value"))
-            return replace(self, cells=shifted.where("value <> 0"))
+            return self._with(shifted.where("value <> 0"))
         raise ValueError(how)
 
     def sample(self, fraction: float, axis: str | None = None, seed: int = 0) -> CellMatrix:
         """A random share of the rows, the columns or (axis None) the cells."""
         if axis is None:
-            return replace(self, cells=self.cells.sample(fraction=fraction, seed=seed))
+            return self._with(self.cells.sample(fraction=fraction, seed=seed))
         ids = self.axis(axis).sample(fraction=fraction, seed=seed)
         return self.restrict(**{f"{axis}s": ids})
 

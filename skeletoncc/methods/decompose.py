@@ -19,7 +19,7 @@ from skeletoncc.matrix import CellMatrix
 from skeletoncc.methods.sampling import axis_norms, axis_probs, draw_race, draw_with_replacement, required_sample
 from skeletoncc.plans import materialize
 
-__all__ = ["Basis", "Decomposition", "Sample", "admit_rows", "column_sketch", "core_matrix", "decompose", "decompose_both", "required_sample"]
+__all__ = ["Basis", "Decomposition", "Sample", "admit_rows", "column_sketch", "core_matrix", "decompose", "required_sample"]
 
 
 @dataclass(frozen=True)
@@ -64,6 +64,8 @@ class Decomposition:
     constrained: bool = True
     tolerance: float = 0.0
     timings: dict[str, float] = field(default_factory=dict)
+    near: DataFrame | None = None
+    representatives: DataFrame | None = None
 
 
 def column_sketch(mat: CellMatrix, columns: Sample) -> DataFrame:
@@ -71,7 +73,7 @@ def column_sketch(mat: CellMatrix, columns: Sample) -> DataFrame:
     spark = mat.cells.sparkSession
     c = len(columns.ids)
     slots = columns.frame(spark).select("slot", F.col("id").alias("col_id"), F.col("psi").alias("weight"))
-    near = mat.cells.where(F.col("col_id").isin([int(i) for i in np.unique(columns.ids)])).join(F.broadcast(slots), "col_id")
+    near = mat.near("col", columns.ids).join(F.broadcast(slots), "col_id")
     value = F.col("value") * F.col("weight")
     sums = [F.sum(F.when(F.col("slot") == j, value).otherwise(0.0)) for j in range(c)]
     return near.groupBy(F.col("row_id").alias("id")).agg(F.array(*sums).alias("b"))
@@ -172,10 +174,11 @@ def row_weights(u_frame: DataFrame, rows: Sample, left: np.ndarray) -> DataFrame
     return u_frame.mapInArrow(run, "id bigint, w array<double>")
 
 
-def sampled_cells(mat: CellMatrix, rows: Sample) -> DataFrame:
-    """(slot, col_id, value): the original cells of the sampled rows."""
+def sampled_cells(mat: CellMatrix, rows: Sample, near: DataFrame | None = None) -> DataFrame:
+    """(slot, col_id, value): the original cells of the sampled rows, from ``near`` if it holds them already."""
     slots = rows.frame(mat.cells.sparkSession).select("slot", F.col("id").alias("row_id"))
-    return mat.cells.where(F.col("row_id").isin([int(i) for i in np.unique(rows.ids)])).join(F.broadcast(slots), "row_id").select("slot", "col_id", "value")
+    source = mat.near("row", rows.ids) if near is None else near
+    return source.join(F.broadcast(slots), "row_id").select("slot", "col_id", "value")
 
 
 def sketch_columns(col_probs: DataFrame, count: int, seed: int, replacement: bool) -> Sample:
@@ -185,11 +188,12 @@ def sketch_columns(col_probs: DataFrame, count: int, seed: int, replacement: boo
     return Sample.weighted([r["id"] for r in got], [r["prob"] for r in got])
 
 
-def choose_rows(row_probs: DataFrame, u_frame: DataFrame, count: int, seed: int, over: int = 8, tolerance: float = 0.0, constrained: bool = True, exclude: list[int] | None = None, most: int = 4000, start: Sample | None = None, start_u: np.ndarray | None = None) -> tuple[Sample, np.ndarray, int]:
+def choose_rows(row_probs: DataFrame, u_frame: DataFrame, count: int, seed: int, over: int = 8, tolerance: float = 0.0, constrained: bool = True, exclude: list[int] | None = None, most: int = 4000, start: Sample | None = None, start_u: np.ndarray | None = None, first: list[dict] | None = None) -> tuple[Sample, np.ndarray, int]:
     """Admitted rows with their basis vectors: pages of race candidates until enough pass.
 
     Each page is a bounded number of rows; the search ends after ``most`` candidates, so
     that matrices with few different rows give fewer rows than asked instead of no end.
+    ``first`` is the first page (id, prob, key, u) where it is known already.
     """
     if exclude:
         row_probs = row_probs.where(~F.col("id").isin([int(i) for i in exclude]))
@@ -201,8 +205,11 @@ def choose_rows(row_probs: DataFrame, u_frame: DataFrame, count: int, seed: int,
     refused, seen, after = 0, 0, None
     taken = set(ids)
     while len(ids) < target and seen < most:
-        page = draw_race(row_probs, min(max(over * count, 32), most - seen), seed, after)
-        found = page.join(u_frame, "id", "left").orderBy("key", "id").collect()
+        if first is not None and not seen:
+            found = first
+        else:
+            page = draw_race(row_probs, min(max(over * count, 32), most - seen), seed, after)
+            found = page.join(u_frame, "id", "left").orderBy("key", "id").collect()
         if not found:
             break
         seen += len(found)
@@ -251,21 +258,13 @@ def decompose(mat: CellMatrix, p: int, c: int, rank: int | None = 5, seed: int =
     return Decomposition(mat, columns, rows, basis, left, u, materialize(w, "weights"), refused, constrained, tolerance)
 
 
-def decompose_both(mat: CellMatrix, p: int, c: int, rank: int | None = 5, seed: int = 1, **options) -> tuple[Decomposition, Decomposition]:
-    """Rows, then columns by transposing and swapping the sizes; norms are computed once for both."""
-    row_norms, col_norms = materialize(axis_norms(mat, "row"), "norms"), materialize(axis_norms(mat, "col"), "norms")
-    flip = {"exclude": "exclude_cols", "exclude_cols": "exclude"}
-    rows = decompose(mat, p, c, rank, seed, norms=(row_norms, col_norms), **options)
-    back = {flip.get(k, k): v for k, v in options.items()}
-    cols = decompose(mat.transpose(), c, p, rank, seed + 100, norms=(col_norms, row_norms), **back)
-    return rows, cols
-
-
 def extend_rows(dec: Decomposition, probs: DataFrame, count: int, seed: int) -> Decomposition:
     """The same sketch with up to ``count`` more admitted rows drawn from ``probs``; weights are rescaled."""
     rows, left, refused = choose_rows(probs, dec.left_basis, count, seed, constrained=dec.constrained, tolerance=dec.tolerance, start=dec.rows, start_u=dec.left)
     w = materialize(row_weights(dec.left_basis, rows, left), "weights")
-    return Decomposition(dec.mat, dec.columns, rows, dec.basis, left, dec.left_basis, w, dec.refused + refused, dec.constrained, dec.tolerance)
+    late = sorted(set(map(int, rows.ids)) - set(map(int, dec.rows.ids)))
+    near = dec.near.unionByName(materialize(dec.mat.near("row", late), "near")).dropDuplicates(["row_id", "col_id"]) if dec.near is not None and late else dec.near
+    return Decomposition(dec.mat, dec.columns, rows, dec.basis, left, dec.left_basis, w, dec.refused + refused, dec.constrained, dec.tolerance, dec.timings, near)
 
 
 def sample_products(mat: CellMatrix, rows: Sample) -> tuple[DataFrame, np.ndarray]:

@@ -10,7 +10,8 @@ from pyspark.sql import functions as F
 from skeletoncc import sources as S
 from skeletoncc.matrix import CellMatrix
 from skeletoncc.methods.alternating import AlternatingCoClusterer, objective_value
-from skeletoncc.methods.decompose import decompose, decompose_both, relative_error
+from skeletoncc.methods.decompose import decompose, relative_error
+from skeletoncc.methods.fused import decompose_both
 from skeletoncc.methods.labels import label_spread
 from skeletoncc.methods.measures import cost_model, purity, run_distribution
 from skeletoncc.methods.sampling import axis_norms

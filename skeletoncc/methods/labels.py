@@ -2,7 +2,11 @@
 
 from __future__ import annotations
 
+from collections.abc import Iterator
+from functools import reduce
+
 import numpy as np
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -53,6 +57,41 @@ def label_spread(weights: DataFrame, sample_labels: np.ndarray, k: int, ddof: in
     return weights.select("id", s.alias("s")).withColumn("d", vec_std(F.col("s"), ddof))
 
 
+def spread_of(weights: DataFrame, sample_labels: np.ndarray, k: int) -> DataFrame:
+    """(id, d): the standard deviation alone, in one vectorised pass that no label recompiles."""
+    groups = [np.flatnonzero(np.asarray(sample_labels) == j) for j in range(k)]
+    groups = [g for g in groups if len(g)]
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            w = batch.column(1)
+            if not len(w):
+                continue
+            mags = np.abs(w.flatten().to_numpy()).reshape(len(w), -1)
+            s = np.stack([mags[:, g].max(axis=1) for g in groups], axis=1)
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(s.std(axis=1))], ["id", "d"])
+
+    return weights.select("id", "w").mapInArrow(run, "id bigint, d double")
+
+
+def far_shares(spreads: dict[str, DataFrame], q: float = 2.0, tail: str = "both") -> dict[str, tuple[float, float]]:
+    """Of each named (id, d) table: the share of items far from the mean, and the value at or under which they are low.
+
+    All tables are judged in two jobs, one for the moments and one for the shares.
+    """
+    both = reduce(DataFrame.unionByName, [df.select(F.lit(name).alias("axis"), "d") for name, df in spreads.items()]).where("d is not null")
+    moments = {r["axis"]: (r["mu"], r["sd"] or 0.0) for r in both.groupBy("axis").agg(F.avg("d").alias("mu"), F.stddev_pop("d").alias("sd")).collect()}
+    live = {a: (mu, sd) for a, (mu, sd) in moments.items() if sd > 1e-12 * max(abs(mu), 1e-300)}
+    out = {a: (0.0, float("-inf")) for a in spreads}
+    if not live:
+        return out
+    table = both.sparkSession.createDataFrame([(a, mu - q * sd, mu + q * sd if tail == "both" else float("inf")) for a, (mu, sd) in live.items()], "axis string, lo double, hi double")
+    far = (F.col("d") <= F.col("lo")) | (F.col("d") >= F.col("hi"))
+    for r in both.join(F.broadcast(table), "axis").groupBy("axis").agg(F.avg(far.cast("double")).alias("share"), F.first("lo").alias("lo")).collect():
+        out[r["axis"]] = (r["share"], r["lo"])
+    return out
+
+
 def undersampled(spread: DataFrame, q: float = 2.0, tau: float = 0.125, tail: str = "both", ddof: int = 0, detector: str = "chebyshev", gap: float = 0.5, min_share: float = 0.02) -> tuple[bool, float, DataFrame]:
     """Whether too many items are far from the mean spread; the share; and (id) of the low ones.
 

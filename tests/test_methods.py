@@ -35,7 +35,7 @@ def test_example_ends_with_fewer_rows_than_asked(spark):
 
 def test_exact_matrix_has_no_error_and_right_labels(small):
     mat, dense = small
-    rows, cols = D.decompose_both(mat, 3, 20, 3, 1)
+    rows, cols = decompose_both(mat, 3, 20, 3, 1)
     found = D.check_qualified(rows, 1.0)
     assert found["original_rows"] and found["self_representing"]
     if len(rows.rows.ids) == 3:
@@ -80,7 +80,7 @@ def test_race_follows_the_probabilities(spark):
 
 def test_draws_with_replacement(spark):
     probs = spark.range(50).select("id", (F.lit(1.0) / 50).alias("prob"))
-    got = P.draw_with_replacement(probs, 200, 3, buckets=8).collect()
+    got = P.draw_with_replacement(probs, 200, 3).collect()
     assert [r["slot"] for r in got] == list(range(200)) and len({r["id"] for r in got}) > 35
 
 
