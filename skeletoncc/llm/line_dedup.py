@@ -4,10 +4,9 @@ Equal lines meet by hash. For lines within ``edits`` edits, each distinct line i
 into edits + 1 segments, one of which any near line must contain unchanged, at a place
 that the lengths and the segment's number confine. Segments and the substrings that may
 match them meet on one hash of (length, number, substring). Only keys under which two
-different lines meet go on; the pairs are verified by the built-in edit distance with a
-threshold, which fills a band of the matrix, or (``verify="bits"``) by a banded
-bit-parallel one written in higher-order functions, equal in results but thousands of
-interpreted steps for each pair.
+different lines meet go on; of a pair, what both lines begin and end with alike is cut
+off, and the rest is verified by a banded bit-parallel edit distance in higher-order
+functions, a step of a few bit operations for each character.
 """
 
 from __future__ import annotations
@@ -26,12 +25,15 @@ LETTERS = "etaonisrhdlu "
 
 
 def placements(edits: int) -> list[tuple[int, int, int, int]]:
-    """(shorter, i, shift, probe): a line's own segments, and where segments of lines shorter by up to ``edits`` may lie in it."""
+    """(shorter, i, shift, probe): a line's own segments, and where segments of lines shorter by up to ``edits`` may lie in it.
+
+    Its own segments also stand for the unmoved ones of lines as long as itself.
+    """
     out = [(0, i, 0, 0) for i in range(edits + 1)]
     for shorter in range(edits + 1):
         for i in range(edits + 1):
             # what lies before segment i takes at most i edits, what lies after it the rest
-            out += [(shorter, i, shift, 1) for shift in range(max(-i, shorter - (edits - i)), min(i, shorter + (edits - i)) + 1)]
+            out += [(shorter, i, shift, 1) for shift in range(max(-i, shorter - (edits - i)), min(i, shorter + (edits - i)) + 1) if shorter or shift]
     return out
 
 
@@ -49,6 +51,40 @@ def keyed_parts(lines: DataFrame, edits: int) -> DataFrame:
     return flat.select(F.xxhash64("n", "i", part).alias("key"), F.col("h1").bitwiseAND(-2).bitwiseOR(F.col("probe").cast("long")).alias("id"))
 
 
+def once(value: Column, f) -> Column:
+    """f of a value that is computed one time, however often f uses it."""
+    return F.element_at(F.transform(F.array(value), f), 1)
+
+
+#: powers of two above any line's length, for binary searches
+POWERS = [1 << k for k in range(30, -1, -1)]
+
+
+def common_start(a: Column, b: Column) -> Column:
+    """Number of characters that two strings begin with alike, by binary search on substrings."""
+    most = F.least(F.length(a), F.length(b))
+    return F.aggregate(
+        F.array(*[F.lit(w) for w in POWERS]), F.lit(0),
+        lambda p, w: F.when((p + w <= most) & (F.substring(a, p + 1, w) == F.substring(b, p + 1, w)), p + w).otherwise(p))
+
+
+def within_edits(a: Column, b: Column, edits: int) -> Column:
+    """Whether two strings, a the longer, are within ``edits`` edits.
+
+    A common start and a common end don't change the distance, so only the parts between
+    them, read backwards, go through the band.
+    """
+    def rest(s: Column) -> Column:
+        back = lambda x: F.reverse(F.substring(x, s["p"] + 1, F.length(x)))
+        return once(F.struct(back(s["a"]).alias("a"), back(s["b"]).alias("b")), lambda t: once(F.struct(t["a"].alias("a"), t["b"].alias("b"), common_start(t["a"], t["b"]).alias("p")), letters))
+
+    def letters(s: Column) -> Column:
+        chars = lambda x: F.when(F.length(x) > s["p"], F.split(F.substring(x, s["p"] + 1, F.length(x)), "")).otherwise(F.array().cast("array<string>"))
+        return once(F.struct(chars(s["a"]).alias("a"), chars(s["b"]).alias("b")), lambda t: banded_distance(t["a"], t["b"], edits) <= edits)
+
+    return once(F.struct(a.alias("a"), b.alias("b")), lambda s: once(F.struct(s["a"].alias("a"), s["b"].alias("b"), common_start(s["a"], s["b"]).alias("p")), rest))
+
+
 def banded_distance(a: Column, b: Column, edits: int) -> Column:
     """Edit distance of two arrays of characters, a the longer, if it is at most ``edits``; else more.
 
@@ -71,7 +107,6 @@ def banded_distance(a: Column, b: Column, edits: int) -> Column:
     def advance(s: Column) -> Column:
         # one function per line of the recurrence keeps every value computed once
         d0 = lambda s: (((s["eq"].bitwiseAND(s["vp"]) + s["vp"]).bitwiseXOR(s["vp"])).bitwiseOR(s["eq"]).bitwiseOR(s["vn"])).bitwiseAND(full)
-        once = lambda value, f: F.element_at(F.transform(F.array(value), f), 1)
 
         def with_d0(t: Column) -> Column:
             d = t["d0"]
@@ -95,13 +130,13 @@ def banded_distance(a: Column, b: Column, edits: int) -> Column:
 
 
 def long_lines(docs: DataFrame, min_exact: int) -> DataFrame:
-    """(row_key, ord, pos, line, h1, h2) of the lines that take part."""
+    """(doc_id, row_key, ord, pos, line, h1, h2) of the lines that take part."""
     keyed = docs.where("doc_id is not null and text is not null").select("doc_id", F.xxhash64("doc_id", "text").alias("row_key"), F.posexplode(F.split("text", "\n")).alias("pos", "line"))
     ordered = (F.col("doc_id").cast("decimal(20,0)") * F.lit(2**31).cast("decimal(12,0)") + F.col("pos").cast("decimal(12,0)")).cast("decimal(38,0)")
-    return keyed.where(F.length("line") >= min_exact).select("row_key", ordered.alias("ord"), "pos", "line", F.xxhash64("line").alias("h1"), F.xxhash64(F.lit("line"), "line").alias("h2"))
+    return keyed.where(F.length("line") >= min_exact).select("doc_id", "row_key", ordered.alias("ord"), "pos", "line", F.xxhash64("line").alias("h1"), F.xxhash64(F.lit("line"), "line").alias("h2"))
 
 
-def near_lines(lines: DataFrame, firsts: DataFrame, edits: int, min_chars: int, verify: str = "banded", broadcast_rows: int = 500_000) -> DataFrame:
+def near_lines(lines: DataFrame, firsts: DataFrame, edits: int, min_chars: int, broadcast_rows: int = 500_000) -> DataFrame:
     """(h1, h2) of distinct lines within ``edits`` edits of a line that first occurs earlier."""
     total = firsts.agg(F.sum("n")).first()[0] or 0
     # lines with over 1 / HOT_SHARE of all occurrences are fewer than HOT_SHARE: a bounded table
@@ -120,7 +155,7 @@ def near_lines(lines: DataFrame, firsts: DataFrame, edits: int, min_chars: int,
     text = text.withColumn("size", F.length("line"))
     letters = ["size", *[f"c{k}" for k in range(len(LETTERS))]]
     known = hits.select("key", line_of.alias("id"), F.col("id").bitwiseAND(1).alias("probe")).join(text.select("id", "h1", "h2", *letters), "id")
-    side = lambda probe, tag: known.where(F.col("probe") == probe).select("key", *[F.col(c).alias(tag + c) for c in ("h1", "h2", *letters)])
+    side = lambda most, tag: known.where(F.col("probe") <= most).select("key", *[F.col(c).alias(tag + c) for c in ("h1", "h2", *letters)])
     # an edit changes the letter counts by two at most in all, so most pairs end inside the join
     apart = reduce(lambda a, c: a + F.abs(F.col(f"r_{c}") - F.col(f"s_{c}")), letters[1:], F.lit(0))
     # lines of equal length find each other both ways; one way is enough
@@ -129,16 +164,12 @@ def near_lines(lines: DataFrame, firsts: DataFrame, edits: int, min_chars: int,
     pairs = materialize(r.join(s, (F.col("key") == F.col("s_key")) & other & (apart <= 2 * edits)).select("r_h1", "r_h2", "s_h1", "s_h2").distinct(), "pairs")
     of = lambda tag: text.select(*[F.col(c).alias(f"{tag}_{c}") for c in ("h1", "h2", "line", "ord")])
     both = pairs.join(of("r"), ["r_h1", "r_h2"]).join(of("s"), ["s_h1", "s_h2"])
-    if verify == "bits":
-        both = both.select("*", F.split("r_line", "").alias("rc"), F.split("s_line", "").alias("sc"))
-        close = both.where(banded_distance(F.col("rc"), F.col("sc"), edits) <= edits)
-    else:
-        close = both.where(F.levenshtein("r_line", "s_line", edits) >= 0)
+    close = both.where(within_edits(F.col("r_line"), F.col("s_line"), edits))
     later = F.when(F.col("r_ord") > F.col("s_ord"), F.struct(F.col("r_h1").alias("h1"), F.col("r_h2").alias("h2"))).when(F.col("r_ord") < F.col("s_ord"), F.struct(F.col("s_h1").alias("h1"), F.col("s_h2").alias("h2")))
     return close.select(later.alias("x")).where("x is not null").select("x.h1", "x.h2").distinct()
 
 
-def drop_repeated_lines(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", edits: int = 2, min_exact: int = 10, min_chars: int = 32, verify: str = "banded") -> DataFrame:
+def drop_repeated_lines(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", edits: int = 2, min_exact: int = 10, min_chars: int = 32) -> DataFrame:
     """Every row of ``docs``, without the lines that repeat earlier ones.
 
     A line of ``min_exact`` characters or more goes if an equal line comes earlier (by
@@ -158,14 +189,14 @@ def drop_repeated_lines(docs: DataFrame, doc_id: str = "doc_id", text: str = "te
     gone = F.col("ord") > F.col("first")
     known = firsts.select("h1", "h2", "first")
     if edits:
-        near = near_lines(lines, firsts, edits, max(min_chars, edits + 1), verify).withColumn("near", F.lit(True))
+        near = near_lines(lines, firsts, edits, max(min_chars, edits + 1)).withColumn("near", F.lit(True))
         known = known.join(near, ["h1", "h2"], "left")
         gone = gone | F.coalesce("near", F.lit(False))
-    removed = lines.select("row_key", "ord", "pos", "h1", "h2").join(known, ["h1", "h2"]).where(gone)
-    per_row = removed.select("row_key", "pos").distinct().groupBy("row_key").agg(F.collect_list("pos").alias("_gone"))
-    key = F.xxhash64(F.col(f"`{doc_id}`").cast("long"), F.col(f"`{text}`"))
-    named = plain.withColumn("_key", F.when(F.col(f"`{doc_id}`").isNotNull(), key).otherwise(0))
-    joined = named.join(per_row, F.col("_key") == F.col("row_key"), "left").withColumn("_lines", F.split(F.col(f"`{text}`"), "\n"))
+    removed = lines.select("doc_id", "row_key", "ord", "pos", "h1", "h2").join(known, ["h1", "h2"]).where(gone)
+    per_row = removed.select("doc_id", "row_key", "pos").distinct().groupBy(F.col("doc_id").alias("_doc"), "row_key").agg(F.collect_list("pos").alias("_gone"))
+    own = F.col(f"`{doc_id}`").cast("long")
+    named = plain.withColumn("_own", own).withColumn("_key", F.when(own.isNotNull(), F.xxhash64(own, F.col(f"`{text}`"))).otherwise(0))
+    joined = named.join(per_row, (F.col("_key") == F.col("row_key")) & (F.col("_own") == F.col("_doc")), "left").withColumn("_lines", F.split(F.col(f"`{text}`"), "\n"))
     # positions of lines that stay, by set difference
     stay = F.array_except(F.sequence(F.lit(0), F.size("_lines") - 1), "_gone")
     stay = F.when(F.col("_gone").isNull(), F.col(f"`{text}`")).otherwise(F.array_join(F.transform(stay, lambda i: F.get("_lines", i)), "\n"))

@@ -372,8 +372,7 @@ def edits(a, b):
     return row[-1]
 
 
-@pytest.mark.parametrize("verify", ["banded", "bits"])
-def test_line_dedup(spark, verify):
+def test_line_dedup(spark):
     from skeletoncc.llm.line_dedup import drop_repeated_lines
 
     rng = random.Random(3)
@@ -392,7 +391,7 @@ def test_line_dedup(spark, verify):
     for i, p, x in occurrences:
         first.setdefault(x, (i, p))
     near = {a for a in first if len(a) >= 20 and any(first[b] < first[a] and len(b) >= 20 and abs(len(a) - len(b)) <= 2 and edits(a, b) <= 2 for b in first)}
-    got = {r["doc_id"]: (r["text"], r["n_removed"]) for r in drop_repeated_lines(spark.createDataFrame(rows, "doc_id long, text string"), min_chars=20, verify=verify).collect()}
+    got = {r["doc_id"]: (r["text"], r["n_removed"]) for r in drop_repeated_lines(spark.createDataFrame(rows, "doc_id long, text string"), min_chars=20).collect()}
     for i, t in rows:
         if i is None or t is None:
             assert got[i] == (t, 0)
