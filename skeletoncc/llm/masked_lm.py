@@ -1,10 +1,12 @@
 """Masked pseudo-likelihood of documents under a bidirectional window network.
 
-Every word of the corpus is counted. Frequent words are gathered into classes of about
-equal mass, rare ones into classes by length; a small network trained in numpy on all
-texts predicts the class of each token from the classes on both sides of it, and the
-word's share of its class, by its own count, completes the conditional probability. A document's score is the sum of the
-logarithms over all its tokens.
+Every word of the corpus is counted. A tree over all words, split by mass eight ways a
+level, carries a hierarchical softmax: a small network trained in numpy on every token of
+every text sees the words on both sides and decides the three upper levels, down to 512
+leaves of about equal mass; below them the branches have biases alone, whose best values
+are the words' shares by their own counts. A word's conditional probability is the product
+along its path, so the probabilities of all words add up to one. A document's score is the
+sum of their logarithms over all its tokens.
 """
 
 from __future__ import annotations
@@ -16,161 +18,200 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from skeletoncc.llm.quality_rules import word_array
 from skeletoncc.llm.store import materialize
+from skeletoncc.llm.textscan import RunHasher, text_chunks, word_bounds
 
+#: bytes of a word that isn't among the named ones, up to which lengths are told apart
 LENGTHS = 8
+BRANCHES = 8
+LEAVES = BRANCHES**3
+#: stands for places beyond either end of a text
+EDGE = LEAVES
+HASHER = RunHasher(0x3A11)
+#: scores are kept where their exponentials are exact enough in single precision
+MOST = np.float32(60)
+ONES = np.ones(BRANCHES, np.float32)
+
+
+def chunk_words(batch: pa.RecordBatch, column: str) -> Iterator[tuple[pa.RecordBatch, np.ndarray, np.ndarray, np.ndarray]]:
+    """Slices of a batch with the hash, the length group and the owning text of every word."""
+    for part, data, offsets in text_chunks(batch, column, 1 << 21):
+        start, end, owner = word_bounds(data, offsets)
+        yield part, HASHER.words(data, start, end).view(np.int64), np.minimum(end - start, LENGTHS) - 1, owner
+
+
+def word_counts(docs: DataFrame, text: str = "text") -> DataFrame:
+    """(word long, b int, n long): hash, length group and count of every word, over all whole texts."""
+    def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for _, words, lengths, _ in chunk_words(batch, "text"):
+                found, first, n = np.unique(words, return_index=True, return_counts=True)
+                yield pa.RecordBatch.from_arrays([pa.array(found), pa.array(lengths[first].astype(np.int32)), pa.array(n)], ["word", "b", "n"])
+
+    slim = docs.select(F.col(f"`{text}`").alias("text")).where("text is not null")
+    return slim.mapInArrow(count, "word long, b int, n long").groupBy("word").agg(F.min("b").alias("b"), F.sum("n").alias("n"))
 
 
 class Vocabulary:
-    """Words with counts -> classes and the log share of a word within its class."""
-
-    def __init__(self, words: list[str], counts: list[int], rare: dict[int, tuple[int, int]], n_classes: int):
-        self.edge = 0  # beyond either end of a text
-        counts_ = np.array(counts, np.float64)
-        mass = np.cumsum(counts_) - counts_ / 2
-        cls = 1 + np.minimum((mass / max(counts_.sum(), 1) * n_classes).astype(int), n_classes - 1) if len(words) else np.zeros(0, int)
-        total = np.bincount(cls, counts_, n_classes + 1)
-        share = np.log(counts_ / total[cls]) if len(words) else counts_
-        self.index = {w: i for i, w in enumerate(words)}
-        self.n_rare = sum(k for _, k in rare.values())
-        self.words: DataFrame | None = None  # (word, n) of all words
-        first = n_classes + 1
-        # a rare word: its count, joined later, over those of all rare words of its length
-        self.cls = np.concatenate([cls, first + np.arange(LENGTHS)]).astype(np.int32)
-        self.share = np.concatenate([share, [-np.log(max(1, rare.get(k, (0, 0))[0])) for k in range(LENGTHS)]])
-        self.size = first + LENGTHS
-        self.base = np.full(self.size, 0.5)
-        np.add.at(self.base, self.cls, np.concatenate([counts_, [rare.get(k, (0, 1))[0] for k in range(LENGTHS)]]))
-        self.base[0] = 0.5
-
-    def __getstate__(self) -> dict:
-        return self.__dict__ | {"words": None}
-
-    def ids(self, words: list[str]) -> np.ndarray:
-        n, get = len(self.index), self.index.get
-        return np.fromiter((i if (i := get(w)) is not None else n + min(len(w), LENGTHS) - 1 for w in words), np.int32, len(words))
+    """Words and length groups of rarer words -> leaves, and the log share of each within its leaf."""
+
+    def __init__(self, words: np.ndarray, counts: np.ndarray, rare: np.ndarray):
+        """``words`` and ``counts`` of the named words, most frequent first; ``rare``: tokens of the others by length group."""
+        every = np.concatenate([counts, rare]).astype(np.float64)
+        mass = np.cumsum(every) - every / 2
+        self.leaf = np.minimum(mass / max(every.sum(), 1) * LEAVES, LEAVES - 1).astype(np.int32)
+        self.mass = np.bincount(self.leaf, every, LEAVES)
+        with np.errstate(divide="ignore", invalid="ignore"):
+            share = np.log(every) - np.log(self.mass[self.leaf])
+            # of a rare word the share of its group; its own count over the group's is joined later
+            share[len(words):] -= np.where(rare > 0, np.log(rare), 0)
+        self.share = np.where(every > 0, share, 0.0)
+        order = np.argsort(words)
+        self.sorted, self.order = words[order], order.astype(np.int32)
+        self.n_named = len(words)
+        self.has_rare = bool(rare.sum())
+        self.tokens = float(every.sum())
+
+    def ids(self, words: np.ndarray, lengths: np.ndarray) -> np.ndarray:
+        if not self.n_named:
+            return (lengths + self.n_named).astype(np.int32)
+        at = np.minimum(np.searchsorted(self.sorted, words), self.n_named - 1)
+        return np.where(self.sorted[at] == words, self.order[at], self.n_named + lengths).astype(np.int32)
 
 
 class WindowNetwork:
-    """Classes at ``window`` places on either side -> tanh layer -> distribution over classes."""
+    """Leaves at ``window`` places on either side -> tanh layer -> three levels of eight branches."""
 
-    def __init__(self, n_classes: int, base: np.ndarray, window: int = 2, hidden: int = 24, seed: int = 11):
+    def __init__(self, mass: np.ndarray, window: int = 2, hidden: int = 24, seed: int = 11):
         rng = np.random.default_rng(seed)
         self.window = window
-        self.tables = rng.normal(0, 0.1, (2 * window, n_classes, hidden)).astype(np.float32)
-        self.out = rng.normal(0, 0.1, (hidden, n_classes)).astype(np.float32)
-        self.bias = np.log(base / base.sum()).astype(np.float32)
-
-    def contexts(self, cls: np.ndarray, owner: np.ndarray) -> np.ndarray:
-        """Classes around each token; 0 beyond the ends of its text."""
-        n, w = len(cls), self.window
-        out = np.zeros((2 * w, n), np.int32)
+        self.tables = rng.normal(0, 0.1, (2 * window, LEAVES + 1, hidden)).astype(np.float32)
+        # nodes: the root, those of level two, those of level three
+        nodes = 1 + BRANCHES + BRANCHES**2
+        self.out = rng.normal(0, 0.1, (nodes, hidden, BRANCHES)).astype(np.float32)
+        m = mass.reshape(BRANCHES, BRANCHES, BRANCHES) + 0.01
+        levels = [m.sum(axis=(1, 2))[None], m.sum(axis=2), m.reshape(-1, BRANCHES)]
+        self.bias = np.log(np.concatenate([x / x.sum(axis=1, keepdims=True) for x in levels])).astype(np.float32)
+        self.moments = [np.zeros_like(p) for p in self.parts()]
+
+    def parts(self) -> list[np.ndarray]:
+        return [self.tables, self.out, self.bias]
+
+    @staticmethod
+    def paths(leaf: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """Node and branch of each leaf at the three levels."""
+        top, mid = leaf // BRANCHES**2, leaf // BRANCHES
+        return np.stack([np.zeros_like(leaf), 1 + top, 1 + BRANCHES + mid]), np.stack([top, mid % BRANCHES, leaf % BRANCHES])
+
+    def contexts(self, leaf: np.ndarray, owner: np.ndarray) -> np.ndarray:
+        """Leaves around each token; EDGE beyond the ends of its text."""
+        n, w = len(leaf), self.window
+        out = np.full((2 * w, n), EDGE, np.int16)
         for k, d in enumerate([*range(-w, 0), *range(1, w + 1)]):
             a, b = (slice(-d, n), slice(0, n + d)) if d < 0 else (slice(0, n - d), slice(d, n))
             if abs(d) < n:
-                out[k, a] = np.where(owner[a] == owner[b], cls[b], 0)
+                out[k, a] = np.where(owner[a] == owner[b], leaf[b], EDGE)
         return out
 
-    def forward(self, ctx: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    def hidden(self, ctx: np.ndarray) -> np.ndarray:
         h = self.tables[0][ctx[0]]
         for k in range(1, len(ctx)):
-            h = h + self.tables[k][ctx[k]]
-        np.tanh(h, out=h)
-        return h, h @ self.out + self.bias
-
-    def fit(self, cls: np.ndarray, owner: np.ndarray, epochs: int = 3, batch: int = 512, rate: float = 0.01, seed: int = 5) -> WindowNetwork:
-        """Go on training on the tokens of some texts."""
-        ctx, rng = self.contexts(cls, owner), np.random.default_rng(seed)
-        if not hasattr(self, "moments"):
-            self.moments = [np.zeros_like(p) for p in (self.tables, self.out, self.bias)]
-        for _ in range(epochs):
-            order = rng.permutation(len(cls))
-            for at in range(0, len(order), batch):
-                pick = order[at : at + batch]
-                around = ctx[:, pick]
-                h, p = self.forward(around)
-                p -= p.max(axis=1, keepdims=True)
-                np.exp(p, out=p)
-                p /= p.sum(axis=1, keepdims=True)
-                p[np.arange(len(pick)), cls[pick]] -= 1
-                p /= len(pick)
-                dh = (p @ self.out.T) * (1 - h * h)
-                grads = [np.zeros_like(self.tables), h.T @ p, p.sum(axis=0)]
-                for k, c in enumerate(around):
-                    by = np.argsort(c, kind="stable")
-                    first = np.flatnonzero(np.diff(c[by], prepend=-1))
-                    grads[0][k, c[by[first]]] = np.add.reduceat(dh[by], first)
-                for value, m, g in zip((self.tables, self.out, self.bias), self.moments, grads, strict=True):
-                    m += 0.01 * (g * g - m)
-                    value -= rate * g / (np.sqrt(m) + 1e-4)
+            h += self.tables[k][ctx[k]]
+        return np.tanh(h, out=h)
+
+    def branches(self, h: np.ndarray, leaf: np.ndarray) -> tuple[np.ndarray, np.ndarray, list[list[tuple[int, int, int]]]]:
+        """Scores (level, token, branch) for tokens sorted by leaf, the branches taken, and the runs of tokens of one node."""
+        node, branch = self.paths(leaf)
+        z = np.empty((3, len(leaf), BRANCHES), np.float32)
+        runs = []
+        for level in range(3):
+            cuts = np.concatenate([[0], np.flatnonzero(np.diff(node[level])) + 1, [len(leaf)]])
+            own = [(int(node[level][a]), int(a), int(b)) for a, b in zip(cuts[:-1], cuts[1:], strict=True)]
+            for x, a, b in own:
+                np.dot(h[a:b], self.out[x], out=z[level, a:b])
+                z[level, a:b] += self.bias[x]
+            runs.append(own)
+        np.clip(z, -MOST, MOST, out=z)
+        return z, branch, runs
+
+    def fit(self, leaf: np.ndarray, owner: np.ndarray, batch: int = 4096, rate: float = 0.01, seed: int = 5) -> WindowNetwork:
+        """Go on training, once through the tokens of some texts."""
+        ctx, order = self.contexts(leaf, owner), np.random.default_rng(seed).permutation(len(leaf))
+        for at in range(0, len(order), batch):
+            pick = order[at : at + batch]
+            pick = pick[np.argsort(leaf[pick], kind="stable")]
+            n, around = len(pick), ctx[:, pick]
+            h = self.hidden(around)
+            z, branch, runs = self.branches(h, leaf[pick])
+            np.exp(z, out=z)
+            z /= (z @ ONES)[:, :, None]
+            for level in range(3):
+                z[level, np.arange(n), branch[level]] -= 1
+            z /= n
+            g_out, g_bias, g_tables, dh = np.zeros_like(self.out), np.zeros_like(self.bias), np.zeros_like(self.tables), np.zeros_like(h)
+            for level, own in enumerate(runs):
+                g_bias[[x for x, _, _ in own]] = np.add.reduceat(z[level], [a for _, a, _ in own], axis=0)
+                for x, a, b in own:
+                    np.dot(h[a:b].T, z[level, a:b], out=g_out[x])
+                    dh[a:b] += z[level, a:b] @ self.out[x].T
+            dh *= 1 - h * h
+            for k, c in enumerate(around):
+                by = np.argsort(c, kind="stable")
+                first = np.flatnonzero(np.diff(c[by], prepend=-1))
+                g_tables[k, c[by[first]]] = np.add.reduceat(dh[by], first)
+            for value, m, g in zip(self.parts(), self.moments, (g_tables, g_out, g_bias), strict=True):
+                m += 0.01 * (g * g - m)
+                value -= rate * g / (np.sqrt(m) + 1e-4)
         return self
 
     def weights(self) -> np.ndarray:
-        return np.concatenate([x.ravel() for x in (self.tables, self.out, self.bias, *self.moments)])
+        return np.concatenate([x.ravel() for x in (*self.parts(), *self.moments)])
 
     def with_weights(self, flat: np.ndarray) -> WindowNetwork:
-        parts, at = [], 0
-        for x in (self.tables, self.out, self.bias) * 2:
-            parts.append(flat[at : at + x.size].reshape(x.shape).astype(np.float32))
+        at, found = 0, []
+        for x in self.parts() * 2:
+            found.append(flat[at : at + x.size].reshape(x.shape).astype(np.float32))
             at += x.size
-        self.tables, self.out, self.bias, *self.moments = parts
+        self.tables, self.out, self.bias, *self.moments = found
         return self
 
-    def log_probs(self, cls: np.ndarray, owner: np.ndarray, block: int = 1 << 14) -> np.ndarray:
-        """log P(class of each token | both sides)."""
-        ctx = self.contexts(cls, owner)
-        out = np.empty(len(cls))
-        for at in range(0, len(cls), block):
-            to = min(at + block, len(cls))
-            _, z = self.forward(ctx[:, at:to])
-            own = z[np.arange(to - at), cls[at:to]]
-            top = z.max(axis=1)
-            z -= top[:, None]
+    def log_probs(self, leaf: np.ndarray, owner: np.ndarray, block: int = 1 << 14) -> np.ndarray:
+        """log P(leaf of each token | both sides)."""
+        ctx = self.contexts(leaf, owner)
+        out = np.empty(len(leaf))
+        for at in range(0, len(leaf), block):
+            own = leaf[at : at + block]
+            by = np.argsort(own, kind="stable")
+            h = self.hidden(ctx[:, at : at + block][:, by])
+            z, branch, _ = self.branches(h, own[by])
+            taken = np.take_along_axis(z, branch[:, :, None], axis=2)[:, :, 0]
             np.exp(z, out=z)
-            out[at:to] = own - top - np.log(z.sum(axis=1))
+            out[at + by] = (taken - np.log(z @ ONES)).sum(axis=0, dtype=np.float64)
         return out
 
 
-def word_counts(docs: DataFrame, text: str = "text") -> DataFrame:
-    """(word, n) over all whole texts."""
-    return docs.select(F.explode(word_array(F.col(f"`{text}`"))).alias("word")).groupBy("word").agg(F.count("*").alias("n"))
-
+def learn_vocabulary(docs: DataFrame, text: str = "text", most_words: int = 20_000) -> tuple[Vocabulary, DataFrame]:
+    """The tree from the counts of all words, and these counts.
 
-def learn_vocabulary(docs: DataFrame, text: str = "text", most_words: int = 20_000, n_classes: int = 64) -> Vocabulary:
-    """Vocabulary from the counts of all words; the ``most_words`` most frequent ones are kept by name."""
+    The ``most_words`` most frequent words are named; the others are counted one by one
+    too, and share the leaves of their length groups.
+    """
     counts = materialize(word_counts(docs, text), "words")
-    top = counts.orderBy(F.desc("n"), "word").limit(most_words)
-    rows = top.collect()
-    bucket = F.least(F.length("word"), F.lit(LENGTHS)) - 1
-    by_length = lambda df: {r["b"]: (r["n"], r["k"]) for r in df.groupBy(bucket.alias("b")).agg(F.sum("n").alias("n"), F.count("*").alias("k")).collect()}
-    whole, named = by_length(counts), {}
-    for r in rows:
-        b = min(len(r["word"]), LENGTHS) - 1
-        n, k = named.get(b, (0, 0))
-        named[b] = (n + r["n"], k + 1)
-    rare = {b: (n - named.get(b, (0, 0))[0], k - named.get(b, (0, 0))[1]) for b, (n, k) in whole.items()}
-    vocabulary = Vocabulary([r["word"] for r in rows], [r["n"] for r in rows], rare, n_classes)
-    vocabulary.words = counts
-    return vocabulary
-
-
-def _tokens(texts: list[str | None], vocabulary: Vocabulary) -> tuple[np.ndarray, np.ndarray, list[list[str]]]:
-    """Ids of all words laid end to end, number of words of each text, and the words."""
-    words = [[w.decode() for w in t.encode().split()] if t else [] for t in texts]
-    return vocabulary.ids([w for x in words for w in x]), np.array([len(x) for x in words], np.int64), words
+    top = counts.orderBy(F.desc("n"), "word").limit(most_words).collect()
+    rare = np.zeros(LENGTHS)
+    for r in counts.groupBy("b").agg(F.sum("n").alias("n")).collect():
+        rare[r["b"]] = r["n"]
+    np.subtract.at(rare, [r["b"] for r in top], [r["n"] for r in top])
+    return Vocabulary(np.array([r["word"] for r in top], np.int64), np.array([r["n"] for r in top], np.float64), rare), counts
 
 
 def train(docs: DataFrame, vocabulary: Vocabulary, text: str = "text", rounds: int = 4) -> WindowNetwork:
     """Fit on every token of every text.
 
     Texts are dealt to ``rounds`` by hash. In a round each partition goes on training
-    from the same weights with its texts, and the weights are averaged by tokens. Corpora
-    of under a million tokens are gone through three times.
+    from the same weights with its texts, and the weights are averaged by tokens.
     """
-    net = WindowNetwork(vocabulary.size, vocabulary.base)
-    net.moments = [np.zeros_like(p) for p in (net.tables, net.out, net.bias)]
-    epochs = 3 if vocabulary.base.sum() < 1e6 else 1
+    net = WindowNetwork(vocabulary.mass)
     slim = docs.select(F.col(f"`{text}`").alias("text")).where("text is not null")
     kind = "n double, w binary"
 
@@ -178,67 +219,63 @@ def train(docs: DataFrame, vocabulary: Vocabulary, text: str = "text", rounds: i
         n, w = 0.0, 0.0
         for batch in batches:
             for k, x in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
-                n, w = n + k, w + np.frombuffer(x)
+                n, w = n + k, w + k * np.frombuffer(x, np.float32).astype(np.float64)
         if n:
-            yield pa.RecordBatch.from_arrays([pa.array([n]), pa.array([w.tobytes()], pa.binary())], ["n", "w"])
+            yield pa.RecordBatch.from_arrays([pa.array([n]), pa.array([(w / n).astype(np.float32).tobytes()], pa.binary())], ["n", "w"])
 
-    for r in range(rounds if vocabulary.base.sum() else 0):
-        def learn(batches: Iterator[pa.RecordBatch], start: WindowNetwork = net) -> Iterator[pa.RecordBatch]:
-            own, n = WindowNetwork(vocabulary.size, vocabulary.base).with_weights(start.weights()), 0
+    for r in range(rounds if vocabulary.tokens else 0):
+        def learn(batches: Iterator[pa.RecordBatch], start: np.ndarray = net.weights()) -> Iterator[pa.RecordBatch]:
+            own, n = WindowNetwork(vocabulary.mass).with_weights(start), 0
             for batch in batches:
-                for at in range(0, batch.num_rows, 256):
-                    ids, sizes, _ = _tokens(batch.column(0).slice(at, 256).to_pylist(), vocabulary)
-                    if len(ids):
-                        own.fit(vocabulary.cls[ids], np.repeat(np.arange(len(sizes)), sizes), epochs)
-                        n += len(ids)
+                for _, words, lengths, owner in chunk_words(batch, "text"):
+                    if len(words):
+                        own.fit(vocabulary.leaf[vocabulary.ids(words, lengths)], owner)
+                        n += len(words)
             if n:
-                yield pa.RecordBatch.from_arrays([pa.array([float(n)]), pa.array([(own.weights().astype(np.float64) * n).tobytes()], pa.binary())], ["n", "w"])
+                yield pa.RecordBatch.from_arrays([pa.array([float(n)]), pa.array([own.weights().tobytes()], pa.binary())], ["n", "w"])
 
         part = slim.where(F.pmod(F.xxhash64("text"), F.lit(rounds)) == r)
         rows = part.mapInArrow(learn, kind).repartition(16).mapInArrow(total, kind).collect()
         if rows:
-            mean = sum(np.frombuffer(x["w"]) for x in rows) / sum(x["n"] for x in rows)
-            net = WindowNetwork(vocabulary.size, vocabulary.base).with_weights(mean)
+            mean = sum(x["n"] * np.frombuffer(x["w"], np.float32).astype(np.float64) for x in rows) / sum(x["n"] for x in rows)
+            net = WindowNetwork(vocabulary.mass).with_weights(mean)
     return net
 
 
-def score_documents(docs: DataFrame, vocabulary: Vocabulary, net: WindowNetwork, doc_id: str = "doc_id", text: str = "text") -> DataFrame:
-    """(doc_id, n_tokens, log_likelihood, mean_log_likelihood) of every row of ``docs``.
+def score_documents(docs: DataFrame, vocabulary: Vocabulary, counts: DataFrame, net: WindowNetwork, doc_id: str = "doc_id", text: str = "text") -> DataFrame:
+    """(doc_id, mean_log_likelihood, log_likelihood, n_tokens) of every row of ``docs``.
 
-    Every token of the whole text is predicted from both sides. A null or empty text has
-    no tokens, a sum of 0 and a null mean. Repeated rows get equal scores; other columns
-    are not read.
+    Every token of the whole text is predicted from both sides. ``counts`` must hold the
+    words of ``docs``. A null or empty text has no tokens, a sum of 0 and a null mean; a
+    null doc_id is scored like any other. Repeated rows get equal scores; other columns
+    are not read. Words are told apart by a 64-bit hash.
     """
-    named = len(vocabulary.index)
-
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            for at in range(0, batch.num_rows, 256):
-                part = batch.slice(at, 256)
-                ids, sizes, words = _tokens(part.column(1).to_pylist(), vocabulary)
-                sums, rare = np.zeros(len(sizes)), [[] for _ in words]
+            for part, words, lengths, owner in chunk_words(batch, "text"):
+                ids = vocabulary.ids(words, lengths)
+                sizes = np.bincount(owner, minlength=part.num_rows)
+                sums = np.zeros(part.num_rows)
                 if len(ids):
-                    owner = np.repeat(np.arange(len(sizes)), sizes)
-                    p = net.log_probs(vocabulary.cls[ids], owner) + vocabulary.share[ids]
-                    sums = np.bincount(owner, p, len(sizes))
-                    before = np.cumsum(sizes) - sizes
-                    for j in np.flatnonzero(ids >= named):
-                        i = owner[j]
-                        rare[i].append(words[i][j - before[i]])
-                yield pa.RecordBatch.from_arrays([part.column(0), pa.array(sizes), pa.array(sums), pa.array(rare, pa.list_(pa.string()))], ["doc_id", "n_tokens", "log_likelihood", "rare"])
+                    sums = np.bincount(owner, net.log_probs(vocabulary.leaf[ids], owner) + vocabulary.share[ids], part.num_rows)
+                far = ids >= vocabulary.n_named
+                ends = np.concatenate([[0], np.cumsum(np.bincount(owner[far], minlength=part.num_rows))]).astype(np.int32)
+                rare = pa.ListArray.from_arrays(pa.array(ends), pa.array(words[far]))
+                yield pa.RecordBatch.from_arrays([part.column(0), pa.array(sizes), pa.array(sums), rare], ["doc_id", "n_tokens", "log_likelihood", "rare"])
 
     slim = docs.select(F.col(f"`{doc_id}`").alias("doc_id"), F.col(f"`{text}`").alias("text"))
-    found = slim.mapInArrow(run, f"doc_id {slim.schema['doc_id'].dataType.simpleString()}, n_tokens long, log_likelihood double, rare array<string>")
-    if vocabulary.n_rare:
+    found = slim.mapInArrow(run, f"doc_id {slim.schema['doc_id'].dataType.simpleString()}, n_tokens long, log_likelihood double, rare array<long>")
+    if vocabulary.has_rare:
         found = materialize(found.withColumn("row", F.monotonically_increasing_id()), "scores")
-        tokens = found.select("row", F.explode("rare").alias("word")).groupBy("row", "word").agg(F.count("*").alias("times"))
-        counted = tokens.join(vocabulary.words, "word").groupBy("row").agg(F.sum(F.col("times") * F.log("n")).alias("more"))
-        found = found.join(counted, "row", "left").withColumn("log_likelihood", F.col("log_likelihood") + F.coalesce("more", F.lit(0.0)))
-    return found.select("doc_id", "n_tokens", "log_likelihood", F.when(F.col("n_tokens") > 0, F.col("log_likelihood") / F.col("n_tokens")).alias("mean_log_likelihood"))
+        tokens = found.select("row", F.explode("rare").alias("word"))
+        counted = tokens.join(counts.select("word", F.log("n").alias("more")), "word").groupBy("row").agg(F.sum("more").alias("more"))
+        found = found.drop("rare").join(counted, "row", "left").withColumn("log_likelihood", F.col("log_likelihood") + F.coalesce("more", F.lit(0.0)))
+    mean = F.when(F.col("n_tokens") > 0, F.col("log_likelihood") / F.col("n_tokens"))
+    return found.select("doc_id", mean.alias("mean_log_likelihood"), "log_likelihood", "n_tokens")
 
 
 def op5_masked_lm(spark, sf_dir):
     """Masked pseudo-likelihood of every document."""
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
-    vocabulary = learn_vocabulary(docs)
-    return score_documents(docs, vocabulary, train(docs, vocabulary))
+    vocabulary, counts = learn_vocabulary(docs)
+    return score_documents(docs, vocabulary, counts, train(docs, vocabulary))

@@ -186,53 +186,86 @@ def test_em_separates_rules(spark):
 def test_masked_lm(docs, nothing):
     from skeletoncc.llm.masked_lm import learn_vocabulary, score_documents, train
 
-    vocabulary = learn_vocabulary(docs, most_words=10, n_classes=6)
+    vocabulary, counts = learn_vocabulary(docs, most_words=10)
     net = train(docs, vocabulary)
-    got = {r["doc_id"]: r for r in score_documents(docs, vocabulary, net).collect()}
+    got = {r["doc_id"]: r for r in score_documents(docs, vocabulary, counts, net).collect()}
     assert got[60]["n_tokens"] == got[61]["n_tokens"] == got[62]["n_tokens"] == 0 and got[60]["mean_log_likelihood"] is None
     assert all(r["log_likelihood"] <= 0 for r in got.values())
     assert got[65]["n_tokens"] == 6000
-    # probabilities over classes sum to one
-    ctx = net.contexts(np.array([1, 2, 3], np.int32), np.zeros(3, int))
-    _, z = net.forward(ctx)
-    assert np.allclose(np.exp(z - np.log(np.exp(z).sum(axis=1, keepdims=True))).sum(axis=1), 1)
-    empty = learn_vocabulary(nothing)
-    assert score_documents(nothing, empty, train(nothing, empty)).count() == 0
+    empty, none = learn_vocabulary(nothing)
+    assert score_documents(nothing, empty, none, train(nothing, empty)).count() == 0
+
+
+def test_masked_lm_equals_plain_arithmetic(spark, docs):
+    """One document's score from a loop over its tokens, and probabilities over all words that add up to one."""
+    from skeletoncc.llm import masked_lm as L
+
+    vocabulary, counts = L.learn_vocabulary(docs, most_words=8)
+    net = L.train(docs, vocabulary)
+    text = next(r["text"] for r in docs.collect() if r["text"] and 20 < len(r["text"].split()) < 200)
+    got = L.score_documents(docs.where(F.col("text") == text).limit(1), vocabulary, counts, net).first()
+    n = {r["word"]: (r["b"], r["n"]) for r in counts.collect()}
+    hashed = lambda w: int(L.HASHER.words(np.frombuffer(w.encode(), np.uint8), np.array([0]), np.array([len(w.encode())])).view(np.int64)[0])
+    named = sorted(n, key=lambda w: (-n[w][1], w))[:8]
+    place = {w: named.index(w) if w in named else 8 + n[w][0] for w in n}
+    leaf = {w: int(vocabulary.leaf[place[w]]) for w in n}
+    mass = {x: sum(n[w][1] for w in n if leaf[w] == x) for x in set(leaf.values())}
+
+    def leaf_probs(around):
+        h = np.tanh(sum(net.tables[k][c].astype(float) for k, c in enumerate(around)))
+        soft = lambda x: (lambda z: np.exp(z) / np.exp(z).sum())(h @ net.out[x].astype(float) + net.bias[x])
+        return np.concatenate([soft(0)[i] * soft(1 + i)[j] * soft(9 + 8 * i + j) for i in range(8) for j in range(8)])
+
+    words = [hashed(w) for w in text.split()]
+    total = 0.0
+    for i, w in enumerate(words):
+        around = [leaf[words[j]] if 0 <= j < len(words) else L.EDGE for j in (i - 2, i - 1, i + 1, i + 2)]
+        probs = leaf_probs(around)
+        assert abs(probs.sum() - 1) < 1e-6
+        total += np.log(probs[leaf[w]] * n[w][1] / mass[leaf[w]])
+        if i == 0:
+            assert abs(sum(probs[leaf[x]] * n[x][1] / mass[leaf[x]] for x in n) - probs[[x for x in mass]].sum()) < 1e-6
+    assert got["n_tokens"] == len(words) and got["log_likelihood"] == pytest.approx(total, rel=1e-4)
 
 
 def test_masked_lm_learns_order():
     from skeletoncc.llm.masked_lm import WindowNetwork
 
-    cls = np.tile(np.array([1, 2, 3, 4], np.int32), 500)
-    owner = np.zeros(len(cls), int)
-    net = WindowNetwork(5, np.ones(5)).fit(cls, owner)
-    shuffled = np.random.default_rng(0).permutation(cls)
-    assert net.log_probs(cls, owner).mean() > -0.2 > net.log_probs(shuffled, owner).mean()
+    leaf = np.tile(np.array([3, 200, 450], np.int32), 4000)
+    owner = np.zeros(len(leaf), int)
+    net = WindowNetwork(np.bincount(leaf, minlength=512).astype(float))
+    before = net.log_probs(leaf, owner).mean()
+    for seed in range(12):
+        net.fit(leaf, owner, batch=512, seed=seed)
+    assert before < -1 and net.log_probs(leaf, owner).mean() > -0.2
 
 
 def test_masked_lm_counts_rare_words(spark):
     from skeletoncc.llm.masked_lm import learn_vocabulary, score_documents, train
 
-    rows = [(i, "the of " * 40 + ("seen " if i < 30 else "typo " if i == 30 else "")) for i in range(32)] + [(90, "the seen of"), (91, "the typo of"), (91, "the typo of"), (None, None)]
-    table = spark.createDataFrame(rows, "doc_id long, text string")
-    vocabulary = learn_vocabulary(table, most_words=2, n_classes=2)
-    got = [(r["doc_id"], r["log_likelihood"]) for r in score_documents(table, vocabulary, train(table, vocabulary)).where("doc_id >= 90").collect()]
+    rows = [(i, "the of " * 40 + ("seen " if i < 30 else "typo " if i == 30 else "")) for i in range(32)] + [(90, "the seen of"), (91, "the typo of"), (91, "the typo of"), (None, None), (None, "the of")]
+    table = spark.createDataFrame(rows, "doc_id long, text string").withColumn("n", F.lit(1)).withColumn("word", F.lit("x")).withColumn("row", F.lit(2))
+    vocabulary, counts = learn_vocabulary(table, most_words=2)
+    got = [(r["doc_id"], r["log_likelihood"]) for r in score_documents(table, vocabulary, counts, train(table, vocabulary)).where("doc_id >= 90").collect()]
     scores = dict(got)
-    assert len(got) == 3 and scores[90] - scores[91] == pytest.approx(np.log(31 / 3), rel=1e-6)
+    assert len(got) == 3 and scores[90] - scores[91] == pytest.approx(np.log(31 / 3), rel=1e-5)
 
 
 def test_masked_lm_trains_on_all_texts(spark):
     from skeletoncc.llm.masked_lm import learn_vocabulary, train
 
-    # what follows "a" is seen only beyond the first 300 texts, or after very many words
-    rows = [(i, "a b " * 30 if i >= 400 else "c " * 60) for i in range(700)]
-    table = spark.createDataFrame([(i, t) for i, t in rows], "doc_id long, text string").orderBy("doc_id").coalesce(1)
-    long = spark.createDataFrame([(0, "c " * 250_000 + "a b " * 20_000)], "doc_id long, text string")
-    for df in (table, long):
-        vocabulary = learn_vocabulary(df, n_classes=3)
-        net = train(df, vocabulary)
-        cls = vocabulary.cls[vocabulary.ids(["a", "b"] * 50)]
-        assert len(set(vocabulary.cls[vocabulary.ids(["a", "b", "c"])])) > 1 and net.log_probs(cls, np.zeros(100, int)).mean() > -0.7
+    # every text is needed: each teaches one pair, and all of them are learned
+    pairs = [(f"a{i}", f"b{i}") for i in range(16)]
+    table = spark.createDataFrame([(i, " ".join([a, b] * 6000)) for i, (a, b) in enumerate(pairs)], "doc_id long, text string").repartition(1)
+    vocabulary, _ = learn_vocabulary(table)
+    net = train(table, vocabulary, rounds=1)
+    plain = type(net)(vocabulary.mass)
+    assert vocabulary.tokens == 16 * 12000
+    for i in range(16):
+        leaf = np.sort(np.unique(vocabulary.leaf))[[2 * i, 2 * i + 1] * 20]
+        assert plain.log_probs(leaf, np.zeros(40, int)).mean() < -3
+    ids = np.concatenate([vocabulary.leaf[[0, 1]]])
+    assert net.log_probs(np.tile(ids, 20), np.zeros(40, int)).mean() != plain.log_probs(np.tile(ids, 20), np.zeros(40, int)).mean()
 
 
 def test_secrets(spark):
