@@ -137,11 +137,39 @@ def test_top_k(spark):
         s = ints @ ints[q]
         best = sorted((-int(s[i]), i) for i in range(300) if i != q)[:10]
         expected |= {(q, r + 1, i, -x) for r, (x, i) in enumerate(best)}
-    found = top_k(data.where("vec_id % 20 = 0"), data, 10, n_pivots=8, n_probe=32, rows_per_task=70, queries_per_task=4)
+    found = top_k(data.where("vec_id % 20 = 0"), data, 10, n_pivots=8, keep=12, rows_per_task=70, queries_per_task=4)
     assert {tuple(r) for r in found.select("query_id", "rank", "vec_id", "score").collect()} == expected
     few = data.where("vec_id < 4")
     assert top_k(few, few, 10).count() == 12
     assert top_k(data.limit(0), data.limit(0)).count() == 0
+    assert top_k(data.limit(0), data).count() == 0
+
+
+def test_top_k_repeated_rows_ties_and_range(spark):
+    from skeletoncc.llm.knn import quantize, top_k
+
+    rows = [(1, [1.0, 0.0]), (2, [1.0, 0.0]), (2, [1.0, 0.0]), (3, [1.0, 0.0]), (None, [1.0, 1.0]), (4, [])]
+    data = quantize(spark.createDataFrame(rows, "vec_id long, embedding array<float>").withColumn("score", F.lit("clash")).withColumn("cell", F.lit(0)))
+    got = [tuple(r) for r in top_k(data.where("vec_id = 1"), data, 3).collect()]
+    assert sorted(got) == [(1, 1, 2, 1 << 20), (1, 2, 2, 1 << 20), (1, 3, 3, 1 << 20)]
+    assert [r["vec_id"] for r in top_k(data.where("vec_id = 2"), data, 2).orderBy("rank").collect()] == [1, 3]
+    huge = quantize(spark.createDataFrame([(1, [1e15, 1e15]), (2, [1e15, 1e15]), (3, [-1e15, 1.0])], "vec_id long, embedding array<double>"))
+    assert {(r["query_id"], r["vec_id"]): r["score"] for r in top_k(huge, huge, 2).collect()} == {(1, 2): 2**63 - 1, (2, 1): 2**63 - 1, (1, 3): -(2**63), (2, 3): -(2**63), (3, 1): -(2**63), (3, 2): -(2**63)}
+
+
+def test_top_k_prunes_far_groups_and_keeps_results(spark):
+    from skeletoncc.llm.knn import blocks_of, quantize, top_k
+
+    rng = np.random.default_rng(7)
+    centres = rng.normal(size=(6, 16)) * 8
+    vectors = np.concatenate([c + rng.normal(size=(60, 16)) * 0.1 for c in centres])
+    data = quantize(spark.createDataFrame([(i, [float(x) for x in v]) for i, v in enumerate(vectors)], "vec_id long, embedding array<double>"))
+    ints = np.floor(vectors * 1024).astype(np.int64)
+    expected = {(q, r + 1, i) for q in range(0, 360, 30) for r, (_, i) in enumerate(sorted((-int(ints[i] @ ints[q]), i) for i in range(360) if i != q)[:5])}
+    found = top_k(data.where("vec_id % 30 = 0"), data, 5, n_pivots=12, queries_per_task=2)
+    assert {(r["query_id"], r["rank"], r["vec_id"]) for r in found.collect()} == expected
+    plan = blocks_of(np.array([0, 1, 2]), np.array([3, 9, 2]), rng.normal(size=(3, 4)), 5)
+    assert len(plan[1]) == 2 and all(len(plan[c]) == 1 for c in (0, 2))
 
 
 def test_quality_counts(docs, texts, nothing):
