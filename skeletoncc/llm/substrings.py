@@ -1,12 +1,20 @@
-"""Substring deduplication over a minimizer-partitioned De Bruijn graph of word runs.
-
-An edge of the graph is a window of ``window`` consecutive words. Edges are dealt out
-by their minimizer, the smallest hash among their short word runs, so that a whole
-stretch of consecutive edges of one text, a piece of a path, travels as one row.
-Only minimizers that two documents share can carry a repeated edge; the others stop
-after the first join. Where edges of a piece turn out to be repeats, neighbours on an
-unbroken path are compacted into one span, and source coordinates (row key and word
-positions) bring the spans back to the texts.
+"""Substring deduplication by compaction of a De Bruijn graph of word runs.
+
+A node of the graph is a run of ``window`` - 1 words, an edge a window of ``window``
+words that leads from the run it begins with to the run it ends with. Edges are dealt out
+by their minimizer, the smallest hash among their short word runs, so that a stretch of
+consecutive edges of one text, a piece of a path, travels as one row. Only minimizers
+that two documents share can carry a repeated edge; the others stop after the first
+shuffle. In its bucket every edge finds its first occurrence, and a piece is compacted
+as far as its path and that of its source go the same way: where they part, a node
+branches. Across buckets, pieces are glued by a join of each piece's start with the
+ends of others on the same source; pieces without a predecessor head a path. A glued
+span is long, and is verified at its source coordinates: the words there must have the
+same digest as its own.
+
+Copies are combined before each shuffle: of equal pieces in one chunk of texts only the
+first goes to the bucket, the others name it as their source, so that a passage of very
+many documents isn't gathered in one task.
 """
 
 from __future__ import annotations
@@ -16,10 +24,11 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from skeletoncc.llm.textscan import RunHasher, text_chunks, word_bounds
+from skeletoncc.llm.store import materialize
+from skeletoncc.llm.textscan import RunHasher, mix, text_chunks, word_bounds
 
 CONTENT, CHECK = RunHasher(0x51AB), RunHasher(0x7F03)
 
@@ -49,19 +58,25 @@ def _chunk_words(batch: pa.RecordBatch):
 
 
 def _emit_minimizers(window: int, short: int):
-    """(doc_id, row_key, text) -> one row (mh, doc_id, row_key) per different minimizer of each text."""
+    """(doc_id, sub, text) -> (mh, doc_id, shared): each different minimizer of each text.
+
+    Where more than two documents of a chunk have one, only the first and the last go to
+    its bucket; the others are known to share it.
+    """
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for part, data, _, start, end, owner in _chunk_words(batch):
                 _, place, runs = _minimizers(CONTENT.words(data, start, end), owner, window, short)
                 place = place[np.flatnonzero(np.diff(place, prepend=-1))]
-                # one row per text, however often a text repeats itself
-                order = np.lexsort((runs[place], owner[place]))
-                same = (np.diff(owner[place][order]) == 0) & (runs[place][order][1:] == runs[place][order][:-1])
-                place = place[order[np.concatenate([[True], ~same])[: len(order)]]]
-                rows = pa.array(owner[place])
-                yield pa.RecordBatch.from_arrays(
-                    [pa.array(runs[place].view(np.int64)), part.column("doc_id").take(rows), part.column("row_key").take(rows)], ["mh", "doc_id", "row_key"])
+                mh, doc = runs[place].view(np.int64), part.column("doc_id").to_numpy()[owner[place]]
+                order = np.lexsort((doc, mh))
+                mh, doc = mh[order], doc[order]
+                new = np.ones(len(mh), bool)
+                new[1:] = (mh[1:] != mh[:-1]) | (doc[1:] != doc[:-1])
+                mh, doc = mh[new], doc[new]
+                inner = np.zeros(len(mh), bool)
+                inner[1:-1] = (mh[1:-1] == mh[:-2]) & (mh[1:-1] == mh[2:])
+                yield pa.RecordBatch.from_arrays([pa.array(mh), pa.array(doc), pa.array(inner)], ["mh", "doc_id", "shared"])
     return run
 
 
@@ -72,24 +87,33 @@ def _keep_shared(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     """
     held = None
     for batch in batches:
-        mh, doc, key = (batch.column(i).to_numpy() for i in range(3))
+        mh, doc, known = (batch.column(i).to_numpy(zero_copy_only=False) for i in range(3))
+        yield pa.RecordBatch.from_arrays([pa.array(doc[known]), pa.array(mh[known])], ["doc_id", "mh"])
+        mh, doc = mh[~known], doc[~known]
+        real = np.ones(len(mh), bool)
         if held is not None:
-            mh, doc, key = (np.concatenate([a, b]) for a, b in zip(held, (mh, doc, key), strict=True))
+            real = np.concatenate([held[2], real])
+            mh, doc = np.concatenate([held[0], mh]), np.concatenate([held[1], doc])
+        if not len(mh):
+            continue
         edge = np.flatnonzero(np.diff(mh)) + 1
         lo, hi = np.concatenate([[0], edge]), np.concatenate([edge, [len(mh)]])
         shared = doc[lo] != doc[hi - 1]
-        keep = np.repeat(shared, hi - lo)
-        a, held = lo[-1], None
+        keep = np.repeat(shared, hi - lo) & real
+        a = lo[-1]
         if not shared[-1]:
-            held = (mh[a:], doc[a:], key[a:])
-        else:  # one row of the first document stands for the rest of the group, which may go on
-            held = (mh[a : a + 1], doc[a : a + 1] - 1, key[a : a + 1] * 0)
-        real = keep & (key != 0)
-        yield pa.RecordBatch.from_arrays([pa.array(key[real]), pa.array(mh[real])], ["row_key", "mh"])
+            held = mh[a:], doc[a:], real[a:]
+        else:  # one row stands for the rest of the group, which may go on
+            held = mh[a : a + 1], doc[a : a + 1] - 1, np.zeros(1, bool)
+        yield pa.RecordBatch.from_arrays([pa.array(doc[keep]), pa.array(mh[keep])], ["doc_id", "mh"])
+
+
+PIECE = "mh long, doc_id long, sub int, at int, edges binary, n int, sdoc long, ssub int, sat int"
+NAMES = [x.split()[0] for x in PIECE.split(", ")]
 
 
 def _emit_pieces(window: int, short: int):
-    """Texts with their shared minimizers -> path pieces (mh, doc_id, row_key, at, edges)."""
+    """Texts with their shared minimizers -> path pieces; copies of an earlier document's piece come with their source instead of edges."""
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for part, data, _, start, end, owner in _chunk_words(batch):
@@ -102,68 +126,125 @@ def _emit_pieces(window: int, short: int):
                 edges = CHECK.runs(CHECK.words(data, start, end), window)[at]
                 first = np.flatnonzero((np.diff(place, prepend=-1) != 0) | (np.diff(at, prepend=-2) != 1))
                 rows = owner[at[first]]
-                before = np.searchsorted(owner, rows)  # position in its own text
+                pos = (at[first] - np.searchsorted(owner, rows)).astype(np.int32)  # position in its own text
                 size = np.diff(np.concatenate([first, [len(at)]]))
-                index = np.concatenate([[0], np.cumsum(size)]).astype(np.int32) * np.int32(8)
-                packed = pa.Array.from_buffers(pa.binary(), len(first), [None, pa.py_buffer(index), pa.py_buffer(edges.tobytes())])
-                take = pa.array(rows)
-                yield pa.RecordBatch.from_arrays(
-                    [pa.array(runs[place[first]].view(np.int64)), part.column("doc_id").take(take), part.column("row_key").take(take), pa.array((at[first] - before).astype(np.int32)), packed],
-                    ["mh", "doc_id", "row_key", "at", "edges"])
+                mh = runs[place[first]].view(np.int64)
+                doc, sub = part.column("doc_id").to_numpy()[rows], part.column("sub").to_numpy()[rows]
+                # equal pieces meet in one hash of their edges in order; the first document's is their source
+                step = np.arange(len(at)) - np.repeat(first, size)
+                same = np.add.reduceat(mix(edges + step.astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15)), first)
+                order = np.lexsort((pos, sub, doc, same, mh))
+                new = np.ones(len(order), bool)
+                new[1:] = (same[order][1:] != same[order][:-1]) | (mh[order][1:] != mh[order][:-1])
+                source = np.empty(len(order), np.int64)
+                source[order] = order[np.flatnonzero(new)][np.cumsum(new) - 1]
+                copy = doc[source] < doc
+                take = np.repeat(~copy, size)
+                index = np.concatenate([[0], np.cumsum(np.where(copy, 0, size))]).astype(np.int32) * np.int32(8)
+                packed = pa.Array.from_buffers(pa.binary(), len(first), [None, pa.py_buffer(index), pa.py_buffer(np.ascontiguousarray(edges[take]).tobytes())])
+                by = lambda x: pa.array(x[source], mask=~copy)
+                yield pa.RecordBatch.from_arrays([pa.array(mh), pa.array(doc), pa.array(sub), pa.array(pos), packed, pa.array(size.astype(np.int32)), by(doc), by(sub), by(pos)], NAMES)
     return run
 
 
-def _compact(window: int):
-    """Pieces sorted by (mh, doc_id) -> spans (row_key, a, b) of words under a repeated edge.
+SPAN = "doc_id long, sub int, a int, n int, sdoc long, ssub int, sat int"
+COORDS = [x.split()[0] for x in SPAN.split(", ")]
 
-    An edge is a repeat if the same edge starts in a smaller doc_id. Of the minimizer
-    that is under way only its distinct edges and their first documents are kept.
+
+def _compact(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Pieces sorted by (mh, doc_id, sub, at) -> stretches of n repeated edges from word a, each with where it lies in its source.
+
+    An edge is a repeat if the same edge starts in a smaller doc_id; its source is the
+    edge's first occurrence. Of the minimizer that is under way only its distinct edges
+    and their first occurrences are kept.
     """
+    state = None
+    for batch in batches:
+        done = pa.array(batch.column(6).is_valid())
+        known = batch.filter(done)
+        yield pa.RecordBatch.from_arrays([known.column(i) for i in (1, 2, 3, 5, 6, 7, 8)], COORDS)
+        batch = batch.filter(pa.array(~done.to_numpy(zero_copy_only=False)))
+        if not batch.num_rows:
+            continue
+        mh, doc, sub, at = (batch.column(i).to_numpy() for i in range(4))
+        packed = batch.column(4)
+        _, index, data = packed.buffers()
+        index = np.frombuffer(index, np.int32)[packed.offset : packed.offset + len(packed) + 1].astype(np.int64)
+        edge = np.frombuffer(data, np.uint8)[index[0] : index[-1]].copy().view(np.uint64)
+        size = np.diff(index) // 8
+        row = np.repeat(np.arange(len(size)), size)
+        word = (at[row] + np.arange(len(row)) - np.repeat(np.cumsum(size) - size, size)).astype(np.int32)
+        e = (mh[row], edge, doc[row], sub[row], word)
+        seen = 0
+        if state is not None:
+            seen = len(state[0])
+            e = tuple(np.concatenate([x, y]) for x, y in zip(state, e, strict=True))
+        order = np.lexsort((e[1], e[0]))  # stable: documents stay in order
+        s_mh, s_edge = e[0][order], e[1][order]
+        new = np.ones(len(order), bool)
+        new[1:] = (s_mh[1:] != s_mh[:-1]) | (s_edge[1:] != s_edge[:-1])
+        source = np.empty(len(order), np.int64)
+        source[order] = order[np.flatnonzero(new)][np.cumsum(new) - 1]
+        keep = order[new & (s_mh == s_mh[-1])]
+        s_doc, s_sub, s_at = (x[source][seen:] for x in e[2:])
+        repeat = s_doc < doc[row]
+        # the path goes on while its source's does
+        on = np.zeros(len(row), bool)
+        on[1:] = repeat[1:] & repeat[:-1] & (row[1:] == row[:-1]) & (s_doc[1:] == s_doc[:-1]) & (s_sub[1:] == s_sub[:-1]) & (s_at[1:] == s_at[:-1] + 1)
+        starts = np.flatnonzero(repeat & ~on)
+        ends = np.flatnonzero(repeat & ~np.concatenate([on[1:], [False]]))
+        state = tuple(x[keep] for x in e)
+        yield pa.RecordBatch.from_arrays([pa.array(x) for x in (doc[row[starts]], sub[row[starts]], word[starts], (ends - starts + 1).astype(np.int32), s_doc[starts], s_sub[starts], s_at[starts])], COORDS)
+
+
+def glue(stretches: DataFrame) -> DataFrame:
+    """Stretches -> maximal spans (SPAN): those that follow each other in both texts become one.
+
+    A join of starts with ends finds the stretches that have a predecessor; the others head
+    a path, and a path's stretches are summed up under its head.
+    """
+    place = lambda more: F.xxhash64("doc_id", "sub", "sdoc", "ssub", F.col("a") + more, F.col("sat") + more)
+    ends = stretches.select(place(F.col("n")).alias("_end"))
+    linked = stretches.withColumn("_start", place(F.lit(0))).join(ends, F.col("_start") == F.col("_end"), "left")
+    within = Window.partitionBy("doc_id", "sub").orderBy("a")
+    headed = linked.withColumn("_head", F.sum(F.col("_end").isNull().cast("int")).over(within))
+    return headed.groupBy("doc_id", "sub", "_head").agg(F.min("a").alias("a"), F.sum("n").cast("int").alias("n"), F.min("sdoc").alias("sdoc"), F.min("ssub").alias("ssub"), F.min("sat").alias("sat")).select(*COORDS)
+
+
+def _text_words(text: str | None) -> list[bytes]:
+    return text.encode().split() if text else []
+
+
+def _digest(words: list[bytes]) -> bytes:
+    return hashlib.blake2b(b" ".join(words), digest_size=16).digest()
+
+
+def _source_digests(window: int):
+    """Texts with the source spans (ssub, sat, n) in them -> the digest of the words of each."""
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        state = None
         for batch in batches:
-            mh, doc, key, at = (batch.column(i).to_numpy() for i in range(4))
-            packed = batch.column(4)
-            _, index, data = packed.buffers()
-            index = np.frombuffer(index, np.int32)[packed.offset : packed.offset + len(packed) + 1].astype(np.int64)
-            edge = np.frombuffer(data, np.uint8)[index[0] : index[-1]].copy().view(np.uint64)
-            size = np.diff(index) // 8
-            row = np.repeat(np.arange(len(size)), size)
-            e_mh, e_doc = mh[row], doc[row]
-            seen = 0
-            if state is not None:
-                seen = len(state[0])
-                e_mh, e_doc, edge = (np.concatenate([a, b]) for a, b in zip(state, (e_mh, e_doc, edge), strict=True))
-            order = np.lexsort((e_doc, edge, e_mh))
-            s_mh, s_edge, s_doc = e_mh[order], edge[order], e_doc[order]
-            new = np.concatenate([[True], (s_mh[1:] != s_mh[:-1]) | (s_edge[1:] != s_edge[:-1])])
-            first_doc = s_doc[np.flatnonzero(new)][np.cumsum(new) - 1]
-            repeat = np.zeros(len(order), bool)
-            repeat[order] = s_doc > first_doc
-            last = s_mh[-1]
-            keep = new & (s_mh == last)
-            state = (s_mh[keep], s_doc[keep], s_edge[keep])
-            repeat = repeat[seen:]
-            word = at[row] + np.arange(len(row)) - np.repeat(np.cumsum(size) - size, size)
-            starts = repeat & ~(np.concatenate([[False], repeat[:-1] & (row[1:] == row[:-1])]))
-            ends = repeat & ~(np.concatenate([repeat[1:] & (row[1:] == row[:-1]), [False]]))
-            yield pa.RecordBatch.from_arrays(
-                [pa.array(key[row[starts]]), pa.array(word[starts].astype(np.int32)), pa.array((word[ends] + window).astype(np.int32))], ["row_key", "a", "b"])
+            out: list[tuple] = []
+            for doc, sub, text, spans in zip(*(batch.column(c).to_pylist() for c in ("doc_id", "sub", "text", "asked")), strict=True):
+                own = [x for x in spans if x["ssub"] == sub]
+                words = _text_words(text) if own else []
+                out += [(doc, sub, x["sat"], x["n"], _digest(words[x["sat"] : x["sat"] + x["n"] + window - 1])) for x in own]
+            columns = list(zip(*out, strict=True)) or [[]] * 5
+            yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(columns, (pa.int64(), pa.int32(), pa.int32(), pa.int32(), pa.binary()), strict=True)], ["sdoc", "ssub", "sat", "n", "digest"])
     return run
 
 
-def _cut(keep_text: bool):
-    """Texts with spans -> n_words, n_removed and the kept words (or their SHA-256)."""
+def _cut(keep_text: bool, window: int):
+    """Texts with spans -> n_words, n_removed and the kept words (or their SHA-256); only spans whose words have their source's digest count."""
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             total, gone, out = [], [], []
-            spans = batch.column("spans")
-            for i, text in enumerate(batch.column("text").to_pylist()):
-                words = text.encode().split() if text else []
+            for sub, text, spans in zip(*(batch.column(c).to_pylist() for c in ("sub", "text", "spans")), strict=True):
+                words = _text_words(text)
                 n = len(words)
-                own = spans[i].values
-                if own is not None and len(own):
-                    a, b = own.field(0).to_numpy(), own.field(1).to_numpy()
+                own = [(x["a"], x["a"] + x["n"] + window - 1, x["digest"]) for x in spans or () if x["sub"] == sub]
+                true = [(a, b) for a, b, d in own if _digest(words[a:b]) == d]
+                if true:
+                    a, b = np.array(true).T
                     step = np.zeros(n + 1, np.int64)
                     np.add.at(step, a, 1)
                     np.add.at(step, b, -1)
@@ -176,18 +257,30 @@ def _cut(keep_text: bool):
     return run
 
 
-def repeated_spans(docs: DataFrame, window: int = 13, short: int = 5) -> tuple[DataFrame, DataFrame]:
-    """The keyed texts, and the spans (row_key, a, b) of their words that repeat smaller documents."""
-    keyed = docs.select("doc_id", "text", F.when(F.xxhash64("doc_id", "text") == 0, 1).otherwise(F.xxhash64("doc_id", "text")).alias("row_key"))
+def repeated_spans(keyed: DataFrame, window: int = 13, short: int = 5) -> DataFrame:
+    """Spans (SPAN) of the texts of (doc_id, sub, text) that repeat smaller documents, from word a over n windows."""
+    spread = lambda known, *other: F.when(known, F.xxhash64(*other)).otherwise(F.col("mh"))
     found = (
-        keyed.where("doc_id is not null").mapInArrow(_emit_minimizers(window, short), "mh long, doc_id long, row_key long")
-        .repartition("mh").sortWithinPartitions("mh", "doc_id").mapInArrow(_keep_shared, "row_key long, mh long")
+        keyed.where("doc_id is not null").mapInArrow(_emit_minimizers(window, short), "mh long, doc_id long, shared boolean")
+        .repartition(spread(F.col("shared"), "mh", "doc_id")).sortWithinPartitions("mh", "doc_id").mapInArrow(_keep_shared, "doc_id long, mh long")
     )
-    shared = found.groupBy("row_key").agg(F.collect_set("mh").alias("shared"))
-    pieces = keyed.join(shared, "row_key").select("doc_id", "row_key", "text", "shared").mapInArrow(
-        _emit_pieces(window, short), "mh long, doc_id long, row_key long, at int, edges binary")
-    spans = pieces.repartition("mh").sortWithinPartitions("mh", "doc_id").mapInArrow(_compact(window), "row_key long, a int, b int")
-    return keyed, spans
+    shared = found.groupBy("doc_id").agg(F.collect_set("mh").alias("shared"))
+    pieces = keyed.join(shared, "doc_id").select("doc_id", "sub", "text", "shared").mapInArrow(_emit_pieces(window, short), PIECE)
+    stretches = pieces.repartition(spread(F.col("sdoc").isNotNull(), "doc_id", "at")).sortWithinPartitions("mh", "doc_id", "sub", "at").mapInArrow(_compact, SPAN)
+    return materialize(glue(materialize(stretches, "stretches")), "spans")
+
+
+def verified(keyed: DataFrame, spans: DataFrame, window: int, salts: int = 16) -> DataFrame:
+    """(doc_id, spans) with the digest of each span's words at its source.
+
+    A source span is read once however many texts repeat it, and is dealt to ``salts``
+    places for the join back.
+    """
+    asked = spans.select("sdoc", "ssub", "sat", "n").distinct().groupBy(F.col("sdoc").alias("doc_id")).agg(F.collect_list(F.struct("ssub", "sat", "n")).alias("asked"))
+    digests = keyed.join(asked, "doc_id").select("doc_id", "sub", "text", "asked").mapInArrow(_source_digests(window), "sdoc long, ssub int, sat int, n int, digest binary").distinct()
+    dealt = digests.withColumn("salt", F.explode(F.sequence(F.lit(0), F.lit(salts - 1))))
+    salted = spans.withColumn("salt", F.pmod(F.xxhash64("doc_id"), F.lit(salts)).cast("int"))
+    return salted.join(dealt, ["sdoc", "ssub", "sat", "n", "salt"]).groupBy("doc_id").agg(F.collect_list(F.struct("sub", "a", "n", "digest")).alias("spans"))
 
 
 def drop_repeated_spans(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", window: int = 13, keep_text: bool = True) -> DataFrame:
@@ -197,14 +290,15 @@ def drop_repeated_spans(docs: DataFrame, doc_id: str = "doc_id", text: str = "te
     space; their SHA-256 in lowercase hex unless ``keep_text``), a row per row of
     ``docs``. Windows are judged on the input. A null text has no words. A text shorter
     than the window loses nothing. Rows that repeat a doc_id don't remove words from
-    each other. A null doc_id neither loses words nor removes any. Edges are told apart
-    by two independent 64-bit hashes, of their minimizer and of all their words. Other
-    columns of ``docs`` are not read.
+    each other. A null doc_id neither loses words nor removes any. Edges are found by
+    two independent 64-bit hashes, of their minimizer and of all their words; a span
+    whose words differ from those at its source is not cut. Other columns of ``docs`` are
+    not read.
     """
     slim = docs.select(F.col(f"`{doc_id}`").cast("long").alias("doc_id"), F.col(f"`{text}`").alias("text"))
-    keyed, spans = repeated_spans(slim, window)
-    by_row = spans.distinct().groupBy("row_key").agg(F.collect_list(F.struct("a", "b")).alias("spans"))
-    return keyed.join(by_row, "row_key", "left").select("doc_id", "text", "spans").mapInArrow(_cut(keep_text), "doc_id long, n_words long, n_removed long, kept string")
+    keyed = slim.select("doc_id", F.shiftright(F.xxhash64("text"), 32).cast("int").alias("sub"), "text")
+    spans = repeated_spans(keyed, window)
+    return keyed.join(verified(keyed, spans, window), "doc_id", "left").select("doc_id", "sub", "text", "spans").mapInArrow(_cut(keep_text, window), "doc_id long, n_words long, n_removed long, kept string")
 
 
 OP2_SQL = r"""
