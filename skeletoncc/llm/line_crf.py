@@ -148,14 +148,22 @@ class LineCrf:
         return np.clip(np.bincount(text, good * weight, n) / np.bincount(text, weight, n), 0, 1)
 
 
-def train(docs: DataFrame, labels: DataFrame, doc_id: str, text: str, label: str, most_docs: int = 4000) -> LineCrf:
-    """Fit on at most ``most_docs`` labelled rows, those with the smallest hash of their id.
+def train(docs: DataFrame, labels: DataFrame, doc_id: str, text: str, label: str, most_docs: int = 4000, most_lines: int = 400_000, longest: int = 2000) -> LineCrf:
+    """Fit on a bounded sample of labelled rows.
 
-    ``labels`` has (doc_id, label) rows that may be learned from; only the features of
-    the chosen documents' lines come to the driver.
+    ``labels`` has (doc_id, label) rows that may be learned from; ids are taken in the
+    order of a hash, at most ``most_docs`` of them and as many as have ``most_lines`` lines
+    in all; texts of over ``longest`` lines are not learned from. Only the features of the
+    chosen documents' lines come to the driver. Without labelled rows every score is 0.5.
     """
     chosen = labels.where(f"{doc_id} is not null and {label} in (0, 1)").groupBy(doc_id).agg(F.max(label).alias("_label")).orderBy(F.xxhash64(doc_id), doc_id).limit(most_docs)
-    rows = docs.select(F.col(f"`{doc_id}`").alias("doc_id"), F.col(f"`{text}`").alias("text")).join(F.broadcast(chosen.select(F.col(doc_id).alias("doc_id"), "_label")), "doc_id")
+    slim = docs.select(F.col(f"`{doc_id}`").alias("doc_id"), F.col(f"`{text}`").alias("text"))
+    n_lines = F.length("text") - F.length(F.translate("text", "\n", "")) + 1
+    sized = slim.join(F.broadcast(chosen.select(F.col(doc_id).alias("doc_id"), "_label")), "doc_id").groupBy("doc_id", "_label").agg(F.sum(F.coalesce(n_lines, F.lit(1))).alias("n"), F.max(F.coalesce(n_lines, F.lit(1))).alias("most"))
+    near = sorted(sized.select(F.xxhash64("doc_id").alias("h"), "doc_id", "_label", "n", "most").where(F.col("most") <= longest).collect())
+    within = [r for r, upto in zip(near, np.cumsum([r["n"] for r in near]), strict=True) if upto <= most_lines]
+    table = docs.sparkSession.createDataFrame([(r["doc_id"], r["_label"]) for r in within], "doc_id long, _label int")
+    rows = slim.join(F.broadcast(table), "doc_id")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
