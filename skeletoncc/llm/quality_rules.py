@@ -125,7 +125,7 @@ def estimate(votes: DataFrame, rules=RULES, rounds: int = ROUNDS, start: dict =
     no documents leave all values at their start.
     """
     names = [r[0] for r in rules]
-    patterns = materialize(votes.groupBy(*[f"v_{n}" for n in names]).agg(F.count("*").alias("n")).coalesce(1), "patterns")
+    patterns = materialize(votes.groupBy(*[f"v_{n}" for n in names]).agg(F.count("*").alias("n")), "patterns")
     params = {"good": start["good"]} | {f"g_{n}": start["right_on_good"] for n in names} | {f"b_{n}": start["right_on_bad"] for n in names}
     good, bad = likelihood_sql(rules)
     sums = [F.sum("wg").alias("good"), F.sum("n").alias("all")]
