@@ -482,8 +482,9 @@ def test_pipeline_stages_keep_columns(spark, docs):
     assert e.count() == d.count() and e.where("n_tokens > 0").count() > 0
 
 
-def test_pipeline_drops_near_copies(spark):
+def test_pipeline_drops_near_copies(spark, monkeypatch):
     import corpus_pipeline as P
+    from skeletoncc.llm import near_copies as N
     from skeletoncc.llm.near_copies import near_copies
 
     rng = random.Random(5)
@@ -517,6 +518,85 @@ def test_pipeline_drops_near_copies(spark):
     assert sorted((str(r["doc_id"]), r["component_id"]) for r in near_copies(table).collect()) == sorted((str(i), least[x]) for (i, _), x in zip(rows, label, strict=True))
     assert sorted(r["doc_id"] for r in P.near_dedup(spark, table, "").collect()) == sorted(set(least.values())) and len(near) > 100
     assert near_copies(table.limit(0)).count() == 0
+    # buckets dealt to many small tiles give the same groups
+    monkeypatch.setattr(N, "TILE_ROWS", 2)
+    again = [r.asDict() for r in near_copies(table).collect()]
+    assert sorted((str(r["doc_id"]), r["component_id"]) for r in again) == sorted((str(i), least[x]) for (i, _), x in zip(rows, label, strict=True))
+
+
+def test_near_copies_of_one_doc_id(spark):
+    from skeletoncc.llm.near_copies import one_of_each
+
+    a, b = " ".join(f"a{i}" for i in range(30)), " ".join(f"b{i}" for i in range(30))
+    rows = [(3, b, "x"), (5, a, "x"), (5, b, "x"), (5, a, "x"), (None, a, "y"), (None, "alone here", "z"), (7, None, "n"), (8, "", "n")]
+    kept = one_of_each(spark.createDataFrame(rows, "doc_id long, text string, root string").withColumn("set_id", F.lit(1)))
+    assert kept.columns == ["doc_id", "text", "root", "set_id"]
+    assert sorted(map(str, ((r["doc_id"], r["text"]) for r in kept.collect()))) == sorted(map(str, [(3, b), (5, a), (None, "alone here"), (7, None)]))
+
+
+def test_pipeline_equals_a_chain_by_brute_force(spark, tmp_path):
+    """run() against SQL verdicts, plain loops over lines and shingles, the mix of the survivors, and the tokenizers library."""
+    import duckdb
+    from skeletoncc import _tokenizer_assets
+    from tokenizers import Tokenizer
+
+    import corpus_pipeline as P
+    from skeletoncc.llm.mixing import mix_sources
+    from skeletoncc.llm.quality_rules import verdict_sql
+
+    rng = random.Random(11)
+    vocabulary = [f"{a}{b}" for a in ("stone", "river", "cloud", "north", "light", "green") for b in ("", "s", "ing", "er", "ly", "wood", "field")]
+    line = lambda: " ".join(rng.choice(vocabulary) for _ in range(rng.randint(7, 12)))
+    footer = "all of these stones and rivers belong to nobody at all"
+    rows = []
+    for i in range(45):
+        lines = [line() for _ in range(rng.randint(8, 14))]
+        if i % 3 == 0:
+            lines.append(footer if i % 2 else footer.replace("nobody", "no body"))
+        rows.append((i, (" " if i < 15 else "\n").join(lines)))
+    for i in range(45, 60):  # near copies of texts of one line, too far apart for line dedup
+        w = words(rows[i - 45][1])
+        w[40] = "rhinoceros"
+        rows.append((i, " ".join(w)))
+    rows += [(70, None), (71, ""), (72, "too short"), (73, "# | " * 60), (None, rows[1][1].upper())]
+    assert len({t for _, t in rows}) == len(rows)
+    table = spark.createDataFrame([(i, t, "en" if (i or 0) % 2 else "de", f"s{(i or 0) % 3}", len(t or "")) for i, t in rows], SCHEMA)
+    table.write.parquet(f"{tmp_path}/documents.parquet")
+    db = duckdb.connect()
+    db.execute(f"CREATE VIEW documents AS SELECT * FROM '{tmp_path}/documents.parquet/*.parquet'")
+    kept = db.execute(f"WITH {verdict_sql(keep='doc_id, text, lang, source')} SELECT doc_id, text, lang, source FROM verdict WHERE kept").fetchall()
+    at = sorted((i, p, x) for i, t, *_ in kept if i is not None for p, x in enumerate(t.split("\n")) if len(x) >= 10)
+    first = {}
+    for i, p, x in at:
+        first.setdefault(x, (i, p))
+    near = {a for a in first if len(a) >= 32 and any(first[b] < first[a] and len(b) >= 32 and abs(len(a) - len(b)) <= 2 and edits(a, b) <= 2 for b in first)}
+    cut = [(i, t if i is None else "\n".join(x for p, x in enumerate(t.split("\n")) if len(x) < 10 or (first[x] == (i, p) and x not in near)), lang, source) for i, t, lang, source in kept]
+    sets = []
+    for _, t, *_ in cut:
+        w = words(t.lower())
+        sets.append({tuple(w[p : p + 5]) for p in range(max(1, len(w) - 4))} if w else set())
+    label = list(range(len(cut)))
+    for _ in label:
+        for a in label:
+            for b in label:
+                if 5 * len(sets[a] & sets[b]) >= 4 * len(sets[a] | sets[b]):
+                    label[a] = label[b] = min(label[a], label[b])
+    groups = {}
+    for row, x in zip(cut, label, strict=True):
+        groups.setdefault(x, []).append(row)
+    stay = [min(g, key=lambda r: (r[0] is None, r[0] or 0)) for g in groups.values()]
+    assert 10 < len(stay) < len(kept) < len(rows)
+    copies = {(r["doc_id"], r["size"]): r["copies"] for r in mix_sources(spark.createDataFrame([(*r, 0) for r in stay], "doc_id long, text string, lang string, source string, n_chars long")).collect()}
+    coder = Tokenizer.from_file(_tokenizer_assets.path("word_bpe_49k.json"))
+    coder.no_truncation()
+    coder.no_padding()
+    expected = []
+    for i, t, lang, source in stay:
+        ids = coder.encode(t, add_special_tokens=False).ids
+        digest = hashlib.sha256(coder.decode(ids, skip_special_tokens=False).encode()).hexdigest()
+        expected += [(i, lang, source, len(ids), " ".join(map(str, ids)), digest)] * copies[(i, len(words(t)))]
+    got = [tuple(r) for r in P.run(spark, str(tmp_path)).select("doc_id", "lang", "source", "n_tokens", "ids_text", "decoded_sha256").collect()]
+    assert sorted(map(str, got)) == sorted(map(str, expected)) and got
 
 
 def test_held_out_fold(spark):
