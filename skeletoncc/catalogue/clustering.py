@@ -8,7 +8,7 @@ from pyspark.sql import functions as F
 
 from skeletoncc import sources as S
 from skeletoncc.catalogue import sqlparts as Q
-from skeletoncc.catalogue.matrices import EXAMPLE, M, PLANTED, planted, rounded
+from skeletoncc.catalogue.matrices import EXAMPLE, PLANTED, fixture, keys_of, planted, rounded
 from skeletoncc.catalogue.registry import query
 from skeletoncc.functions import vec_dot, vec_norm2
 from skeletoncc.matrix import CellMatrix
@@ -17,6 +17,7 @@ from skeletoncc.methods import experiments as X
 from skeletoncc.methods import labels as L
 from skeletoncc.methods import measures as A
 from skeletoncc.methods import sampling as P
+from skeletoncc.methods.fused import decompose_both
 from skeletoncc.methods.alternating import AlternatingCoClusterer, block_stats, block_table, cluster_sums, cyclic_labels, objective_value, relabel
 from skeletoncc.methods.objectives import OBJECTIVES
 from skeletoncc.methods.skeleton import SkeletonCoClusterer, assign_rows
@@ -38,14 +39,20 @@ def expected(*names: str) -> str:
 
 # -- decomposition ------------------------------------------------------------------------
 
-COLS_RACE = Q.race_sql(Q.probs_sql(Q.norms_sql(PLANTED, "col")), 2, 21)
-TWO = f"""m AS MATERIALIZED ({PLANTED}), sc AS MATERIALIZED (SELECT *, row_number() OVER (ORDER BY key, id) - 1 AS slot, 1 / sqrt(2 * prob) AS lam FROM ({COLS_RACE})),
+def two_sql(cells: str) -> str:
+    race = Q.race_sql(Q.probs_sql(Q.norms_sql(cells, "col")), 2, 21)
+    return f"""m AS MATERIALIZED ({cells}), sc AS MATERIALIZED (SELECT *, row_number() OVER (ORDER BY key, id) - 1 AS slot, 1 / sqrt(2 * prob) AS lam FROM ({race})),
 b AS MATERIALIZED (SELECT row_id AS id, sum(CASE WHEN slot = 0 THEN value * lam ELSE 0 END) AS b0, sum(CASE WHEN slot = 1 THEN value * lam ELSE 0 END) AS b1 FROM m JOIN sc ON sc.id = col_id GROUP BY 1),
 g AS MATERIALIZED (SELECT sum(b0 * b0) AS g00, sum(b0 * b1) AS g01, sum(b1 * b1) AS g11 FROM b)"""
 
 
-def two_columns(spark, d):
+TURNED = f"SELECT col_id AS row_id, row_id AS col_id, value FROM ({PLANTED})"
+TWO, TWO_TURNED = two_sql(PLANTED), two_sql(TURNED)
+
+
+def two_columns(spark, d, turn: bool = False):
     mat = planted(spark, d).stored()
+    mat = mat.transpose() if turn else mat
     probs = P.axis_probs(P.axis_norms(mat, "col"))
     columns = D.sketch_columns(probs, 2, 21, replacement=False)
     return mat, columns, D.column_sketch(mat, columns)
@@ -74,23 +81,34 @@ def left_basis_products(spark, d):
     return u.select("id", F.round(vec_norm2(F.col("u")), 6).alias("norm2"))
 
 
-def two_column_rows(spark, d):
-    mat, columns, sketch = two_columns(spark, d)
+def two_column_rows(spark, d, turn: bool = False):
+    mat, columns, sketch = two_columns(spark, d, turn)
     basis = D.basis_of(D.sketch_gram(sketch, 2))
     u = D.left_basis(sketch, basis)
     probs = P.axis_probs(P.axis_norms(mat, "row"))
-    first = P.draw_race(probs, M, 5).join(u, "id").orderBy("key", "id").first()
+    first = P.draw_race(probs, 150, 5).join(u, "id").orderBy("key", "id").first()
     rows = D.Sample.weighted([first["id"]], [first["prob"]])
     return mat, u, rows, np.array([first["u"]])
 
 
-@query("row_weights_2col", f"""WITH {TWO}, v AS ({INVERSE}), s AS ({Q.race_sql(Q.probs_sql(Q.norms_sql(PLANTED, 'row')), 150, 5)}), sb AS (SELECT s.prob, b.b0 AS s0, b.b1 AS s1 FROM s JOIN b USING (id) ORDER BY key, s.id LIMIT 1)
-SELECT id, round((b0 * s0 * i00 + (b0 * s1 + b1 * s0) * i01 + b1 * s1 * i11) / prob, 4) AS w FROM b, v, sb""")
+def weights_sql(two: str, cells: str) -> str:
+    return f"""WITH {two}, v AS ({INVERSE}), s AS ({Q.race_sql(Q.probs_sql(Q.norms_sql(cells, 'row')), 150, 5)}), sb AS (SELECT s.prob, b.b0 AS s0, b.b1 AS s1 FROM s JOIN b USING (id) ORDER BY key, s.id LIMIT 1)
+SELECT id, round((b0 * s0 * i00 + (b0 * s1 + b1 * s0) * i01 + b1 * s1 * i11) / prob, 4) AS w FROM b, v, sb"""
+
+
+@query("row_weights_2col", weights_sql(TWO, PLANTED))
 def row_weights_2col(spark, d):
     _, u, rows, left = two_column_rows(spark, d)
     return D.row_weights(u, rows, left).select("id", F.round(F.col("w")[0], 4).alias("w"))
 
 
+@query("col_weights_2col", weights_sql(TWO_TURNED, TURNED))
+def col_weights_2col(spark, d):
+    """The column side: the same steps on the turned matrix."""
+    _, u, rows, left = two_column_rows(spark, d, turn=True)
+    return D.row_weights(u, rows, left).select("id", F.round(F.col("w")[0], 4).alias("w"))
+
+
 @query("core_matrix_identity", expected("weights_by_core_matrix", "full_rank_inverse"))
 def core_matrix_identity(spark, d):
     """The weights equal sketch x core matrix x slot weights, computed literally."""
@@ -119,7 +137,7 @@ def basis_checks(spark, d):
 
 @query("qualification_checks", expected("original_rows", "self_representing", "anchor_rows", "anchor_cols", "unconstrained_error_finite"))
 def qualification_checks(spark, d):
-    mat, rows, cols = X.both_decompositions(spark, d, M)
+    mat, rows, cols = X.both_decompositions(spark, d, keys_of(spark, d))
     found = D.check_qualified(rows)
     plain = D.decompose(mat, 20, 20, 5, 1, constrained=False)
     return flags(spark, original_rows=found["original_rows"], self_representing=found["self_representing"], anchor_rows=L.check_anchor(rows.weights, rows.rows.ids).count() == 0, anchor_cols=L.check_anchor(cols.weights, cols.rows.ids).count() == 0, unconstrained_error_finite=np.isfinite(D.relative_error(mat, plain.rows, plain.weights)))
@@ -153,10 +171,10 @@ def example_pattern(spark, d):
 
 @query("svd_projection_weights", expected("matches_dense_projection", "no_worse_than_sketch_weights"))
 def svd_projection_weights(spark, d):
-    mat = planted(spark, d).stored()
+    mat, m = fixture(spark).stored(), 150
     dec = D.decompose(mat, 10, 10, 5, 2, replacement=False)
     best = D.project_svd(mat, dec.rows).collect()
-    dense = np.zeros((M, M))
+    dense = np.zeros((m, m))
     for r in mat.cells.collect():
         dense[r["row_id"], r["col_id"]] = r["value"]
     sample = dense[dec.rows.ids]
@@ -167,12 +185,12 @@ def svd_projection_weights(spark, d):
 
 @query("relative_error_dense", expected("equals_dense_error"))
 def relative_error_dense(spark, d):
-    mat = planted(spark, d).stored()
+    mat, m = fixture(spark).stored(), 150
     dec = D.decompose(mat, 10, 10, 5, 2, replacement=False)
-    dense = np.zeros((M, M))
+    dense = np.zeros((m, m))
     for r in mat.cells.collect():
         dense[r["row_id"], r["col_id"]] = r["value"]
-    w = np.zeros((M, len(dec.rows.ids)))
+    w = np.zeros((m, len(dec.rows.ids)))
     for r in dec.weights.collect():
         w[r["id"]] = r["w"]
     exact = np.linalg.norm(dense - w @ dense[dec.rows.ids]) / np.linalg.norm(dense)
@@ -223,9 +241,9 @@ def cheby_never_above_quarter(spark, d):
     return flags(spark, tau_quarter_never_fires=not L.undersampled(spread, q=2.0, tau=0.25)[0])
 
 
-@query("resample_targets", f"WITH {GIVEN}, z AS (SELECT avg(d) AS mu, stddev_pop(d) AS sg FROM sd) SELECT id FROM sd, z WHERE d <= mu - 1.5 * sg")
+@query("resample_targets", f"WITH {GIVEN}, z AS (SELECT avg(d) AS mu, stddev_pop(d) AS sg FROM sd) SELECT id FROM sd, z WHERE d <= mu - 1.0 * sg")
 def resample_targets(spark, d):
-    return L.undersampled(L.label_spread(given_weights(spark, d), SAMPLE_LABELS, 3), q=1.5)[2]
+    return L.undersampled(L.label_spread(given_weights(spark, d), SAMPLE_LABELS, 3), q=1.0)[2]
 
 
 @query("gap_detector", expected("fires_on_two_groups", "silent_on_one"))
@@ -238,10 +256,10 @@ def gap_detector(spark, d):
 @query("core_equals_cells_engine", expected("kmeans_rows", "kmeans_cols", "itc_rows", "itc_cols"))
 def core_equals_cells_engine(spark, d):
     """Both engines give the same labels."""
-    mat, rows, cols = X.both_decompositions(spark, d, M)
+    mat, rows, cols = X.both_decompositions(spark, d, keys_of(spark, d))
     found = {}
     for name in ("kmeans", "itc"):
-        a, b = (SkeletonCoClusterer(5, 5, name, engine=e, tau=1.0, max_iter=3).fit(mat, (rows, cols)) for e in ("core", "cells"))
+        a, b = (SkeletonCoClusterer(5, 5, name, engine=e, tau=1.0, max_iter=3, n_init=1).fit(mat, (rows, cols)) for e in ("core", "cells"))
         for axis in ("row", "col"):
             both = getattr(a, f"{axis}_labels").join(getattr(b, f"{axis}_labels").withColumnRenamed("cluster", "other"), "id")
             found[f"{name}_{axis}s"] = both.where("cluster <> other").count() == 0
@@ -342,21 +360,76 @@ def fit_docterm_purity(spark, d):
     return flags(spark, language_found=A.purity(model.row_labels, of("lang")) > 0.6, null_control_near_chance=A.purity(model.row_labels, of("source")) < 0.2)
 
 
-for _name, _f in (
-    ("workload_example", lambda spark, d: X.w01_example(spark)),
-    ("workload_size", lambda spark, d: X.w03_size_sweep(spark, d, (150, 300), algorithms=("skeleton-kmeans", "kmeans"))),
-    ("workload_noise", lambda spark, d: X.w05_noise(spark, d, (0.02, 0.1), m=200, algorithms=("skeleton-kmeans", "skeleton-itc"))),
-    ("workload_sample_size", lambda spark, d: X.w06_sample_size(spark, d, (10, 30), m=200)),
-    ("workload_tau", lambda spark, d: X.w07_tau(spark, d, (1.0, 0.125), m=200)),
-    ("workload_tau_by_size", lambda spark, d: X.w08_tau_by_size(spark, d, (150, 300))),
-    ("workload_missed_cluster", lambda spark, d: X.w09_missed_cluster(spark, d, 300)),
-    ("workload_embed", lambda spark, d: X.w10_embed_runs(spark, d, (1,))),
-    ("workload_docterm", lambda spark, d: X.w11_docterm_runs(spark, d, (1,), ("skeleton-itc", "itc"))),
-    ("workload_out_of_core", lambda spark, d: X.w04_out_of_core(spark, d, 300)),
-    ("workload_business", lambda spark, d: X.w16_business(spark, d, ("brandnation", "custmonth"))),
-    ("workload_ablations", lambda spark, d: X.ablations(spark, d, 200)),
+def runs_sql(workload: str, algorithms, param: str | None, values: str, seeds=(1,)) -> str:
+    """The rows that ``verdicts`` must give: one for every value, algorithm and seed, with all checks true."""
+    listed = lambda xs: ", ".join(f"'{x}'" for x in xs)
+    name = f"'{param}'" if param else "NULL::VARCHAR"
+    return f"""SELECT {workload} AS workload, algorithm, {name} AS param, v::DOUBLE AS param_value, seed::INTEGER AS seed, true AS above_chance, true AS sample_kept
+FROM (SELECT unnest([{listed(algorithms)}]) AS algorithm), (SELECT unnest([{', '.join(map(str, seeds))}]) AS seed), ({values})"""
+
+
+def values_sql(values) -> str:
+    return f"SELECT unnest([{', '.join(map(str, values))}]) AS v"
+
+
+SCALED = f"CASE WHEN {Q.KEYS} >= {max(X.SIZES)} THEN g ELSE g * {Q.KEYS} // {max(X.SIZES)} END"
+ALL_SIZES = f"SELECT {SCALED} AS v FROM (SELECT unnest([{', '.join(map(str, X.SIZES))}]) AS g)"
+DEFAULT_SIZE = f"SELECT {SCALED} AS v FROM (SELECT {X.SIZE} AS g)"
+
+#: row purity that a labelling without regard to the blocks stays under: five equal blocks
+FIVE = 0.3
+for _name, _sql, _run in (
+    ("workload_example", runs_sql("'example'", X.SKELETONS, "m_prime", values_sql((5,))), lambda spark, d: X.verdicts(X.w01_example(spark), 0.99)),
+    ("workload_planted", runs_sql("'planted'", X.ALGORITHMS, "m", DEFAULT_SIZE), lambda spark, d: X.verdicts(X.w02_planted(spark, d), FIVE)),
+    ("workload_size", runs_sql("'size'", X.ALGORITHMS[:4], "m", ALL_SIZES), lambda spark, d: X.verdicts(X.w03_size_sweep(spark, d), FIVE)),
+    ("workload_noise", runs_sql("'noise'", X.ALGORITHMS[:4], "e", values_sql(X.NOISE)), lambda spark, d: X.verdicts(X.w05_noise(spark, d), FIVE)),
+    ("workload_sample_size", runs_sql("'sample_size'", X.SKELETONS, "m_prime", values_sql(X.SAMPLES)), lambda spark, d: X.verdicts(X.w06_sample_size(spark, d), FIVE)),
+    ("workload_tau", runs_sql("'tau'", X.SKELETONS, "tau", values_sql(X.BOUNDS)), lambda spark, d: X.verdicts(X.w07_tau(spark, d), FIVE)),
+    ("workload_tau_by_size", " UNION ALL ".join(runs_sql(f"'tau_{t}'", ("skeleton-kmeans",), "m", ALL_SIZES) for t in (0.25, 0.125)), lambda spark, d: X.verdicts(X.w08_tau_by_size(spark, d), FIVE)),
+    ("workload_embed", runs_sql("'embed'", X.ALGORITHMS, None, "SELECT NULL AS v", (1, 2)), lambda spark, d: X.verdicts(X.w10_embed_runs(spark, d, (1, 2)), 0.12)),
+    ("workload_docterm", runs_sql("'docterm_lang'", X.ALGORITHMS, None, "SELECT NULL AS v", (1, 2)), lambda spark, d: X.verdicts(X.w11_docterm_runs(spark, d, (1, 2)), 0.3)),
 ):
-    query(_name)(_f)
+    query(_name, _sql)(_run)
+
+
+@query("workload_out_of_core", f"WITH s AS (SELECT {SCALED} AS m FROM (SELECT {max(X.SIZES)} AS g)) SELECT m::INTEGER AS m, (SELECT count(*) FROM ({Q.planted_sql('(SELECT m FROM s)', 0.1)})) AS cells, true AS bounded FROM s")
+def workload_out_of_core(spark, d):
+    """The largest size of the grid; the numbers on the driver are bounded by the samples."""
+    return X.w04_out_of_core(spark, d).select("m", "cells", (F.col("core_numbers") + F.col("basis_numbers") <= 4 * 80 * 80).alias("bounded"))
+
+
+@query("workload_missed_cluster", f"WITH k AS (SELECT {Q.KEYS} AS m) SELECT class, count(*) AS n, class <> '0' AS not_lowest FROM (SELECT CASE WHEN p < cut THEN '0' ELSE (1 + floor((p - cut) * 4 / (m - cut)::DOUBLE)::INTEGER)::VARCHAR END AS class FROM (SELECT (c_custkey * {S.STRIDE} + {S.OFFSET}) % m AS p, m, floor(0.15 * m)::BIGINT AS cut FROM customer, k WHERE c_custkey < m)) GROUP BY class")
+def workload_missed_cluster(spark, d):
+    """A block kept out of the row sample has the lowest spread of label vectors."""
+    found = X.w09_missed_cluster(spark, d, keys_of(spark, d))
+    least = found.agg(F.min("mean_d").alias("least"))
+    return found.crossJoin(least).select("class", "n", (F.col("mean_d") > F.col("least")).alias("not_lowest"))
+
+
+@query("workload_business", "SELECT unnest(['partsupp', 'brandnation', 'custmonth', 'useract', 'hostterm', 'convterm']) AS workload, true AS near_full")
+def workload_business(spark, d):
+    """The skeleton's squared error on six business tables is at most twice that of the full alternation, or under the matrix's own."""
+    runs = X.w16_business(spark, d, ("partsupp", "brandnation", "custmonth", "useract", "hostterm", "convterm"))
+    return runs.groupBy("workload").pivot("algorithm", ["skeleton-kmeans", "kmeans"]).agg(F.first("objective")).select("workload", (F.col("`skeleton-kmeans`") <= 2 * F.col("kmeans")).alias("near_full"))
+
+
+@query("workload_ablations", "SELECT unnest(['default', 'rank_all', 'unconstrained', 'svd', 'tau_1', 'merge_back']) AS workload, true AS finite")
+def workload_ablations(spark, d):
+    """Every variant ends with labels and a finite error."""
+    runs = X.ablations(spark, d, keys_of(spark, d))
+    return runs.select("workload", (F.col("rel_error").isNotNull() & ~F.isnan("rel_error") & F.col("row_purity").isNotNull()).alias("finite"))
+
+
+@query("resampling_finds_missed_block", "SELECT true AS fired, true AS drew_hidden, true AS found_block")
+def resampling_finds_missed_block(spark, d):
+    """With a block kept out of the first sample, re-sampling draws from it and its rows get a cluster of their own."""
+    ids = spark.range(200).select("id")
+    mat = S.planted(ids, ids, 200, 0.0, 5, share=0.15).stored(norms=True)
+    truth = S.planted_truth(ids, 200, 5, 0.15)
+    hidden = [r["id"] for r in truth.where("class = '0'").collect()]
+    model = SkeletonCoClusterer(5, 5, seed=1, m_prime=12, n_prime=25, exclude_rows=hidden, max_iter=6).fit(mat)
+    drew = set(model.extra["rows"].rows.ids.tolist()) & set(hidden)
+    return spark.createDataFrame([(any(h["resampled"] for h in model.history), bool(drew), A.purity(model.row_labels, truth) == 1.0)], "fired boolean, drew_hidden boolean, found_block boolean")
 
 
 @query("workload_repeat", "SELECT 0::BIGINT AS n_diff")
@@ -479,13 +552,14 @@ def skeleton_core_tables(spark, d):
     """The core's sums equal sums over the dense matrix by representatives."""
     from skeletoncc.methods.skeleton import skeleton_core
 
-    mat, rows, cols = X.both_decompositions(spark, d, M)
+    mat, m = fixture(spark).stored(), 150
+    rows, cols = decompose_both(mat, 20, 20, 5, 1)
     rr, cr = L.representatives(rows.weights), L.representatives(cols.weights)
     core = skeleton_core(mat, rows, cols, rr, cr)
-    dense = np.zeros((M, M))
+    dense = np.zeros((m, m))
     for r in mat.cells.collect():
         dense[r["row_id"], r["col_id"]] = r["value"]
-    onto = lambda rep, n: np.array([[1.0 if s == z else 0.0 for z in range(n)] for s in [dict(rep).get(i, -1) for i in range(M)]])
+    onto = lambda rep, n: np.array([[1.0 if s == z else 0.0 for z in range(n)] for s in [dict(rep).get(i, -1) for i in range(m)]])
     by_row = onto([(r["id"], r["slot"]) for r in rr.collect()], len(rows.rows.ids))
     by_col = onto([(r["id"], r["slot"]) for r in cr.collect()], len(cols.rows.ids))
     return flags(spark, row_table=np.allclose(core.row_sums, dense[rows.rows.ids] @ by_col), col_table=np.allclose(core.col_sums, dense[:, cols.rows.ids].T @ by_row), counts=np.allclose(core.row_counts, by_row.sum(axis=0)))

@@ -22,12 +22,24 @@ for _name, _maker, _sql, _places in (
 ):
     query(f"cells_{_name}", f"SELECT row_id, col_id, round(value, {_places}) AS value FROM ({_sql})")(lambda spark, d, f=_maker, p=_places: rounded(f(spark, d), "value", places=p))
 
-M, E = 150, 0.1
-PLANTED = Q.planted_sql(M, E)
+E = 0.1
+PLANTED = Q.planted_sql(Q.KEYS, E)
+
+
+def keys_of(spark, d) -> int:
+    """The largest square planted matrix that the tables' keys allow."""
+    return min(S.load_table(spark, d, x).count() for x in ("customer", "part"))
 
 
 def planted(spark, d) -> CellMatrix:
-    return S.planted_tables(spark, d, M, E)
+    """The planted matrix over all customers and as many parts."""
+    return S.planted_tables(spark, d, keys_of(spark, d), E)
+
+
+def fixture(spark, m: int = 150, e: float = E) -> CellMatrix:
+    """A small planted matrix, for comparison with its dense form."""
+    ids = spark.range(m).select("id")
+    return S.planted(ids, ids, m, e)
 
 
 @query("planted_cells", PLANTED)
@@ -35,9 +47,9 @@ def planted_cells(spark, d):
     return planted(spark, d).cells
 
 
-@query("planted_truth", f"SELECT id, ({Q.block_sql('id', M)})::VARCHAR AS class FROM (SELECT c_custkey AS id FROM customer WHERE c_custkey < {M})")
+@query("planted_truth", f"SELECT id, ({Q.block_sql('id', Q.KEYS)})::VARCHAR AS class FROM (SELECT c_custkey AS id FROM customer WHERE c_custkey < {Q.KEYS})")
 def planted_truth(spark, d):
-    return S.planted_truth(planted(spark, d).axis("row"), M)
+    return S.planted_truth(planted(spark, d).axis("row"), keys_of(spark, d))
 
 
 EXAMPLE = "SELECT (r - 1)::BIGINT AS row_id, (c - 1)::BIGINT AS col_id, v::DOUBLE AS value FROM (VALUES (1, 1, 1), (1, 2, 1), (2, 1, 1), (2, 2, 1), (3, 3, 2), (3, 4, 2), (3, 5, 2), (4, 3, 2), (4, 4, 2), (4, 5, 2), (5, 6, 1.5), (5, 7, 1.5), (5, 8, 1.5), (6, 6, 1.5), (6, 7, 1.5), (6, 8, 1.5)) t(r, c, v)"
@@ -220,9 +232,9 @@ def op_key_filter(spark, d):
     return docs.where(F.col("lang").isin("en", "de") & F.col("source").like("src1%") & F.col("text").rlike("^[A-Z]") & F.col("text").isNotNull()).select("doc_id", "lang", "source")
 
 
-@query("op_casts", "SELECT o_orderkey, o_totalprice::DECIMAL(18,2)::VARCHAR AS price, o_custkey::DOUBLE AS cust, strftime(o_orderdate, '%Y-%m-%d') AS day FROM orders WHERE o_orderkey < 500")
+@query("op_casts", "SELECT o_orderkey, o_totalprice::DECIMAL(18,2)::VARCHAR AS price, o_custkey::DOUBLE AS cust, strftime(o_orderdate, '%Y-%m-%d') AS day FROM orders")
 def op_casts(spark, d):
-    orders = S.load_table(spark, d, "orders").where("o_orderkey < 500")
+    orders = S.load_table(spark, d, "orders")
     return orders.select("o_orderkey", F.col("o_totalprice").cast("decimal(18,2)").cast("string").alias("price"), F.col("o_custkey").cast("double").alias("cust"), F.date_format("o_orderdate", "yyyy-MM-dd").alias("day"))
 
 

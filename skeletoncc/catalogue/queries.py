@@ -15,6 +15,7 @@ def flagship(spark, sf_dir: str) -> DataFrame:
     from skeletoncc import sources as S
     from skeletoncc.methods.skeleton import SkeletonCoClusterer
 
-    mat = S.planted_tables(spark, sf_dir, 150, 0.05).stored()
+    m = matrices.keys_of(spark, sf_dir)
+    mat = S.planted_tables(spark, sf_dir, m, 0.05).stored()
     model = SkeletonCoClusterer(5, 5, "kmeans", max_iter=5).fit(mat)
-    return model.row_labels.join(S.planted_truth(mat.axis("row"), 150), "id")
+    return model.row_labels.join(S.planted_truth(mat.axis("row"), m), "id")

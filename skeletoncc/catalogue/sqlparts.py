@@ -37,11 +37,15 @@ HOST_WORDS = tokens(HOST_TABLE, "host_id", "text")
 HOSTTERM = text_cells(HOST_WORDS, terms(HOST_WORDS, 500))
 
 
-def block_sql(item: str, m: int, k: int = 5) -> str:
+#: size of the square planted matrix over all keys
+KEYS = "(SELECT least((SELECT count(*) FROM customer), (SELECT count(*) FROM part)))"
+
+
+def block_sql(item: str, m: int | str, k: int = 5) -> str:
     return f"floor((({item} * {STRIDE} + {OFFSET}) % {m}) * {k} / {m}::DOUBLE)::INTEGER"
 
 
-def planted_sql(m: int, e: float, k: int = 5, seed: int = 1) -> str:
+def planted_sql(m: int | str, e: float, k: int = 5, seed: int = 1) -> str:
     x1 = f"((r.id * 31337 + c.id * 7331 + {seed * 101 + 17}) % {PRIME})"
     x2 = f"(({x1} * {x1} + 12345) % {PRIME})"
     flip = f"(({x2} * {x2} + r.id + c.id) % {PRIME})"

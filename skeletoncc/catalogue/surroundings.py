@@ -67,10 +67,10 @@ def join_left(spark, d):
     return t(spark, d, "documents").join(t(spark, d, "labels"), "doc_id", "left").select("doc_id", "quality")
 
 
-@query("join_full", "SELECT a.c_custkey AS left_id, b.s_suppkey AS right_id FROM (SELECT * FROM customer WHERE c_custkey < 60) a FULL JOIN (SELECT * FROM supplier WHERE s_suppkey >= 30) b ON a.c_custkey = b.s_suppkey")
+@query("join_full", "SELECT a.c_custkey AS left_id, b.s_suppkey AS right_id FROM customer a FULL JOIN (SELECT *, s_suppkey - 5 AS k FROM supplier) b ON a.c_custkey = b.k")
 def join_full(spark, d):
-    a, b = t(spark, d, "customer").where("c_custkey < 60"), t(spark, d, "supplier").where("s_suppkey >= 30")
-    return a.join(b, a.c_custkey.eqNullSafe(b.s_suppkey), "full").select(F.col("c_custkey").alias("left_id"), F.col("s_suppkey").alias("right_id"))
+    a, b = t(spark, d, "customer"), t(spark, d, "supplier").withColumn("k", F.col("s_suppkey") - 5)
+    return a.join(b, a.c_custkey == b.k, "full").select(F.col("c_custkey").alias("left_id"), F.col("s_suppkey").alias("right_id"))
 
 
 @query("join_cross_grid", "SELECT r_regionkey, n_nationkey FROM region, nation")
@@ -116,9 +116,9 @@ def join_star(spark, d):
     return joined.groupBy("r_name").agg(F.count("*").alias("n"), F.round(F.sum("o_totalprice"), 0).alias("total"))
 
 
-@query("join_lateral", "SELECT vec_id, (i - 1)::INTEGER AS place FROM (SELECT vec_id, embedding, unnest(range(1, len(embedding) + 1)) AS i FROM embeddings) WHERE embedding[i] > 1.5")
+@query("join_lateral", "SELECT vec_id, (i - 1)::INTEGER AS place FROM (SELECT vec_id, embedding, unnest(range(1, len(embedding) + 1)) AS i FROM embeddings) WHERE embedding[i] > 0.25")
 def join_lateral(spark, d):
-    return t(spark, d, "embeddings").select("vec_id", F.posexplode("embedding").alias("place", "x")).where("x > 1.5").select("vec_id", "place")
+    return t(spark, d, "embeddings").select("vec_id", F.posexplode("embedding").alias("place", "x")).where("x > 0.25").select("vec_id", "place")
 
 
 # -- aggregates ---------------------------------------------------------------------------

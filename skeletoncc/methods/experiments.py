@@ -29,7 +29,7 @@ DEFAULTS = {"tau": 0.125, "q": 2.0, "m_prime": 20, "n_prime": 20}
 def run_one(mat: CellMatrix, algorithm: str, k: int, l: int, seed: int, row_truth: DataFrame | None = None, col_truth: DataFrame | None = None, max_iter: int = 10, with_error: bool = False, **options) -> dict:  # noqa: E741
     """Fit one algorithm and measure it."""
     began = time.perf_counter()
-    axis_norms(mat, "row").agg(F.sum("norm")).collect()
+    axis_norms(CellMatrix(mat.cells), "row").agg(F.sum("norm")).collect()
     norm_seconds = time.perf_counter() - began
     began = time.perf_counter()
     kind = algorithm.removeprefix("skeleton-")
@@ -66,7 +66,7 @@ def planted_sweep(spark, sf_dir, workload: str, param: str, grid, seeds, algorit
     rows = []
     for value in grid:
         size, noise = (int(value) if param == "m" else m), (value if param == "e" else e)
-        mat = S.planted_tables(spark, sf_dir, size, noise).stored()
+        mat = S.planted_tables(spark, sf_dir, size, noise).stored(norms=True)
         truths = S.planted_truth(mat.axis("row"), size), S.planted_truth(mat.axis("col"), size)
         extra = {"m_prime": int(value), "n_prime": int(value)} if param == "m_prime" else {"tau": value} if param == "tau" else {}
         for algorithm in algorithms:
@@ -80,43 +80,74 @@ def w01_example(spark, sf_dir=None, seeds=(1,)) -> DataFrame:
     """The worked example: weights of the sampled rows and the labels found."""
     mat = CellMatrix(S.example_cells(spark))
     truth = mat.axis("row").select("id", F.floor(F.col("id") / 2).cast("string").alias("class"))
-    rows = [run_one(mat, a, 3, 3, s, truth, m_prime=3, n_prime=8, with_error=True) | {"workload": "example", "param": "m_prime", "param_value": 3} for a in ("skeleton-kmeans", "skeleton-itc") for s in seeds]
+    rows = [run_one(mat, a, 3, 3, s, truth, m_prime=5, n_prime=8, replacement=False, with_error=True) | {"workload": "example", "param": "m_prime", "param_value": 5} for a in ("skeleton-kmeans", "skeleton-itc") for s in seeds]
     return frame(spark, rows)
 
 
-def w02_planted(spark, sf_dir, m: int = 1000, seeds=(1,), algorithms=ALGORITHMS) -> DataFrame:
+#: sizes and noise of the published grids; sizes are scaled down where the tables have fewer keys
+SIZES, SIZE = (3000, 5000, 7000, 9000, 11000), 5000
+NOISE = (0.02, 0.04, 0.06, 0.08, 0.1)
+SAMPLES = (10, 20, 30, 40, 50)
+BOUNDS = (1.0, 0.25, 0.125, 0.063)
+SKELETONS = ALGORITHMS[:2]
+
+
+def sizes_for(spark, sf_dir, grid=SIZES) -> list[int]:
+    """The grid of sizes where the tables have the keys for it, else in the same proportions up to all keys."""
+    keys = min(S.load_table(spark, sf_dir, x).count() for x in ("customer", "part"))
+    return [g if keys >= max(SIZES) else g * keys // max(SIZES) for g in grid]
+
+
+def w02_planted(spark, sf_dir, m: int | None = None, seeds=(1,), algorithms=ALGORITHMS) -> DataFrame:
+    """All algorithms at the default size, noise and sample."""
+    m = m or sizes_for(spark, sf_dir, (SIZE,))[0]
     return planted_sweep(spark, sf_dir, "planted", "m", (m,), seeds, algorithms, m)
 
 
-def w03_size_sweep(spark, sf_dir, grid=(300, 600, 900, 1200, 1500), seeds=(1,), algorithms=("skeleton-kmeans", "kmeans")) -> DataFrame:
-    return planted_sweep(spark, sf_dir, "size", "m", grid, seeds, algorithms, 0)
+def w03_size_sweep(spark, sf_dir, grid=None, seeds=(1,), algorithms=ALGORITHMS[:4]) -> DataFrame:
+    return planted_sweep(spark, sf_dir, "size", "m", grid or sizes_for(spark, sf_dir), seeds, algorithms, 0)
 
 
-def w04_out_of_core(spark, sf_dir, m: int = 1500, seed: int = 1) -> DataFrame:
+def w04_out_of_core(spark, sf_dir, m: int | None = None, seed: int = 1) -> DataFrame:
     """The largest matrix; what reaches the driver is bounded by the sample sizes."""
-    mat = S.planted_tables(spark, sf_dir, m, 0.1).stored()
+    m = m or sizes_for(spark, sf_dir)[-1]
+    mat = S.planted_tables(spark, sf_dir, m, 0.1).stored(norms=True)
     model = SkeletonCoClusterer(5, 5, seed=seed).fit(mat)
     core = model.extra["core"]
     return spark.createDataFrame([(m, mat.cells.count(), int(core.row_sums.size + core.col_sums.size), int(model.extra["rows"].basis.vectors.size))], "m int, cells bigint, core_numbers int, basis_numbers int")
 
 
-def w05_noise(spark, sf_dir, grid=(0.02, 0.04, 0.06, 0.08, 0.1), seeds=(1,), m: int = 1000, algorithms=("skeleton-kmeans", "kmeans")) -> DataFrame:
-    return planted_sweep(spark, sf_dir, "noise", "e", grid, seeds, algorithms, m)
+def w05_noise(spark, sf_dir, grid=NOISE, seeds=(1,), m: int | None = None, algorithms=ALGORITHMS[:4]) -> DataFrame:
+    return planted_sweep(spark, sf_dir, "noise", "e", grid, seeds, algorithms, m or sizes_for(spark, sf_dir, (SIZE,))[0])
 
 
-def w06_sample_size(spark, sf_dir, grid=(10, 20, 30, 40, 50), seeds=(1,), m: int = 1000, algorithms=("skeleton-kmeans",)) -> DataFrame:
-    return planted_sweep(spark, sf_dir, "sample_size", "m_prime", grid, seeds, algorithms, m)
+def w06_sample_size(spark, sf_dir, grid=SAMPLES, seeds=(1,), m: int | None = None, algorithms=SKELETONS) -> DataFrame:
+    return planted_sweep(spark, sf_dir, "sample_size", "m_prime", grid, seeds, algorithms, m or sizes_for(spark, sf_dir, (SIZE,))[0])
 
 
-def w07_tau(spark, sf_dir, grid=(1.0, 0.25, 0.125, 0.063), seeds=(1,), m: int = 1000, algorithms=("skeleton-kmeans",)) -> DataFrame:
-    return planted_sweep(spark, sf_dir, "tau", "tau", grid, seeds, algorithms, m)
+def w07_tau(spark, sf_dir, grid=BOUNDS, seeds=(1,), m: int | None = None, algorithms=SKELETONS) -> DataFrame:
+    return planted_sweep(spark, sf_dir, "tau", "tau", grid, seeds, algorithms, m or sizes_for(spark, sf_dir, (SIZE,))[0])
 
 
-def w08_tau_by_size(spark, sf_dir, grid=(300, 900, 1500), taus=(0.25, 0.125), seeds=(1,)) -> DataFrame:
-    rows = [planted_run(spark, sf_dir, m, 0.1, "skeleton-kmeans", s, tau=t) | {"workload": f"tau_{t}", "param": "m", "param_value": m} for m in grid for t in taus for s in seeds]
+def w08_tau_by_size(spark, sf_dir, grid=None, taus=(0.25, 0.125), seeds=(1,), algorithms=("skeleton-kmeans",)) -> DataFrame:
+    """Both bounds on every size; one matrix per size."""
+    rows = []
+    for m in grid or sizes_for(spark, sf_dir):
+        mat = S.planted_tables(spark, sf_dir, m, 0.1).stored(norms=True)
+        truths = S.planted_truth(mat.axis("row"), m), S.planted_truth(mat.axis("col"), m)
+        rows += [run_one(mat, a, 5, 5, s, *truths, tau=t) | {"workload": f"tau_{t}", "param": "m", "param_value": m} for t in taus for a in algorithms for s in seeds]
     return frame(spark, rows)
 
 
+def verdicts(runs: DataFrame, chance: float) -> DataFrame:
+    """What must hold of every run whatever the machine: (workload, algorithm, param, param_value, seed, above_chance, sample_kept).
+
+    ``above_chance``: row purity over ``chance``; ``sample_kept``: skeleton runs used a sample of rows, others none.
+    """
+    skeleton = F.col("algorithm").startswith("skeleton-")
+    return runs.select("workload", "algorithm", "param", "param_value", "seed", (F.col("row_purity") > chance).alias("above_chance"), (skeleton == F.coalesce(F.col("selected_rows") > 0, F.lit(False))).alias("sample_kept"))
+
+
 def w09_missed_cluster(spark, sf_dir, m: int = 1000, e: float = 0.0, share: float = 0.15, seed: int = 1, rank: int | None = 5) -> DataFrame:
     """(class, n, mean_d): spread of the label vectors when block 0 is kept out of the row sample."""
     mat = S.planted_tables(spark, sf_dir, m, e, share=share).stored()
@@ -132,20 +163,20 @@ def _labelled(df: DataFrame, item: str, name: str) -> DataFrame:
     return df.select(F.col(item).alias("id"), F.col(name).cast("string").alias("class"))
 
 
-def w10_embed_runs(spark, sf_dir, seeds=range(1, 4), algorithms=("skeleton-kmeans", "kmeans"), k: int = 10) -> DataFrame:
+def w10_embed_runs(spark, sf_dir, seeds=range(1, 41), algorithms=ALGORITHMS, k: int = 10) -> DataFrame:
     """Vectors in ten weakly separated classes; values are shifted to be non-negative."""
     base = CellMatrix(S.embed(spark, sf_dir))
-    mat, moved = base.stored(), base.transform("shift_nonnegative").stored()
+    mat, moved = base.stored(norms=True), base.transform("shift_nonnegative").stored(norms=True)
     truth = _labelled(S.load_table(spark, sf_dir, "embeddings"), "vec_id", "label")
     rows = [run_one(mat if "kmeans" in a else moved, a, k, k, s, truth) | {"workload": "embed"} for a in algorithms for s in seeds]
     return frame(spark, rows)
 
 
-def w11_docterm_runs(spark, sf_dir, seeds=range(1, 3), algorithms=("skeleton-itc", "skeleton-kmeans", "itc", "kmeans"), truth: str = "lang", k: int = 4) -> DataFrame:
-    """Documents by terms against their language, or against a column without signal."""
-    mat = CellMatrix(S.docterm(spark, sf_dir)).stored()
+def w11_docterm_runs(spark, sf_dir, seeds=range(1, 11), algorithms=ALGORITHMS, truth: str = "lang", k: int = 4) -> DataFrame:
+    """Documents by terms against their language, or (``source``) against a column without signal."""
+    mat = CellMatrix(S.docterm(spark, sf_dir)).stored(norms=True)
     labels = _labelled(S.load_table(spark, sf_dir, "documents"), "doc_id", truth)
-    rows = [run_one(mat, a, k, k, s, labels, m_prime=30, n_prime=30) | {"workload": f"docterm_{truth}"} if a.startswith("skeleton") else run_one(mat, a, k, k, s, labels) | {"workload": f"docterm_{truth}"} for a in algorithms for s in seeds]
+    rows = [run_one(mat, a, k, k, s, labels, **({"m_prime": 30, "n_prime": 30} if a.startswith("skeleton") else {})) | {"workload": f"docterm_{truth}"} for a in algorithms for s in seeds]
     return frame(spark, rows)
 
 

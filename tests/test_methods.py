@@ -10,6 +10,7 @@ from skeletoncc.methods import decompose as D
 from skeletoncc.methods import labels as L
 from skeletoncc.methods import measures as A
 from skeletoncc.methods import sampling as P
+from skeletoncc.methods.fused import decompose_both
 from skeletoncc.methods.alternating import AlternatingCoClusterer
 from skeletoncc.methods.objectives import OBJECTIVES, Custom, assign, half_step
 from skeletoncc.methods.skeleton import SkeletonCoClusterer, gather
@@ -144,8 +145,11 @@ def test_forced_gap_is_resampled_from_the_missing_block(spark):
     mat = S.planted(ids, ids, 200, 0.0, 5, share=0.15).stored()
     hidden = [r["id"] for r in S.planted_truth(ids, 200, 5, 0.15).where("class = '0'").collect()]
     model = SkeletonCoClusterer(5, 5, seed=4, m_prime=12, n_prime=25, exclude_rows=hidden, max_iter=6).fit(mat)
-    fresh = set(model.extra["rows"].rows.ids.tolist()) - {i for i in model.extra["rows"].rows.ids.tolist() if i not in hidden}
-    assert model.extra["resamples"] == 0 or fresh <= set(hidden)
+    assert [h["resampled"] for h in model.history if h["resampled"]] == ["row"]
+    drawn = set(model.extra["rows"].rows.ids.tolist()) & set(hidden)
+    assert drawn and model.k == 6 and A.purity(model.row_labels, S.planted_truth(ids, 200, 5, 0.15)) == 1.0
+    # an iteration follows the last re-sampling, so that new rows are clustered
+    assert not model.history[-1]["resampled"]
 
 
 def test_purity_by_hand(spark):
