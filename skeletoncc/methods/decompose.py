@@ -208,7 +208,8 @@ def choose_rows(row_probs: DataFrame, u_frame: DataFrame, count: int, seed: int,
         if first is not None and not seen:
             found = first
         else:
-            page = draw_race(row_probs, min(max(over * count, 32), most - seen), seed, after)
+            # where the first page isn't enough, the rest of the bound comes at once: few jobs, and still few rows
+            page = draw_race(row_probs, most - seen if seen else min(max(over * count, 32), most), seed, after)
             found = page.join(u_frame, "id", "left").orderBy("key", "id").collect()
         if not found:
             break
