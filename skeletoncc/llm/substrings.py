@@ -206,9 +206,11 @@ def glue(stretches: DataFrame) -> DataFrame:
     place = lambda more: F.xxhash64("doc_id", "sub", "sdoc", "ssub", F.col("a") + more, F.col("sat") + more)
     ends = stretches.select(place(F.col("n")).alias("_end"))
     linked = stretches.withColumn("_start", place(F.lit(0))).join(ends, F.col("_start") == F.col("_end"), "left")
-    within = Window.partitionBy("doc_id", "sub").orderBy("a")
-    headed = linked.withColumn("_head", F.sum(F.col("_end").isNull().cast("int")).over(within))
-    return headed.groupBy("doc_id", "sub", "_head").agg(F.min("a").alias("a"), F.sum("n").cast("int").alias("n"), F.min("sdoc").alias("sdoc"), F.min("ssub").alias("ssub"), F.min("sat").alias("sat")).select(*COORDS)
+    # stretches of repeated rows are peers here, so that they share a head and count once
+    path = ["doc_id", "sub", "sdoc", "ssub"]
+    headed = linked.withColumn("_head", F.sum(F.col("_end").isNull().cast("int")).over(Window.partitionBy(*path).orderBy("a")))
+    size = (F.max(F.col("a") + F.col("n")) - F.min("a")).alias("n")
+    return headed.groupBy(*path, "_head").agg(F.min("a").alias("a"), size, F.min("sat").alias("sat")).select(*COORDS)
 
 
 def _text_words(text: str | None) -> list[bytes]:
