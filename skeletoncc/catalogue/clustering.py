@@ -386,7 +386,7 @@ for _name, _sql, _run in (
     ("workload_sample_size", runs_sql("'sample_size'", X.SKELETONS, "m_prime", values_sql(X.SAMPLES)), lambda spark, d: X.verdicts(X.w06_sample_size(spark, d), FIVE)),
     ("workload_tau", runs_sql("'tau'", X.SKELETONS, "tau", values_sql(X.BOUNDS)), lambda spark, d: X.verdicts(X.w07_tau(spark, d), FIVE)),
     ("workload_tau_by_size", " UNION ALL ".join(runs_sql(f"'tau_{t}'", ("skeleton-kmeans",), "m", ALL_SIZES) for t in (0.25, 0.125)), lambda spark, d: X.verdicts(X.w08_tau_by_size(spark, d), FIVE)),
-    ("workload_embed", runs_sql("'embed'", X.ALGORITHMS, None, "SELECT NULL AS v", (1, 2)), lambda spark, d: X.verdicts(X.w10_embed_runs(spark, d, (1, 2)), 0.1)),
+    ("workload_embed", runs_sql("'embed'", X.ALGORITHMS, None, "SELECT NULL AS v"), lambda spark, d: X.verdicts(X.w10_embed_runs(spark, d, (1,)), 0.1)),
     ("workload_docterm", runs_sql("'docterm_lang'", X.ALGORITHMS, None, "SELECT NULL AS v", (1, 2)), lambda spark, d: X.verdicts(X.w11_docterm_runs(spark, d, (1, 2)), 0.3)),
 ):
     query(_name, _sql)(_run)
