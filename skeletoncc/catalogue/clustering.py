@@ -277,12 +277,12 @@ def half_step_query(name, cells, cells_sql, objective, axis, k=4):
         rows, cols = cyclic_labels(mat.axis("row"), k), cyclic_labels(mat.axis("col"), k)
         sizes = AlternatingCoClusterer._sizes
         sums = cluster_sums(mat, "row", cols, k, rows)
-        stats = block_stats(sums, k, k)
+        stats = block_stats(sums, k, k)[:2]
         rows = relabel(sums, OBJECTIVES[objective].scores(*stats, sizes(cols, k))).select("id", "cluster")
         if axis == "row":
             return rows
         sums = cluster_sums(mat, "col", rows, k, cols)
-        stats = block_stats(sums, k, k)
+        stats = block_stats(sums, k, k)[:2]
         return relabel(sums, OBJECTIVES[objective].scores(*stats, sizes(rows, k))).select("id", "cluster")
 
 

@@ -1,21 +1,24 @@
 """Full alternation on the whole matrix: the exact baseline.
 
 A half-step joins the other side's labels to the cells, sums each item's cells per
-cluster (one shuffle of z cells, combined before it), and scores the sums with a small
-coefficient table. The block table for the next half-step comes from the same sums.
+cluster (one shuffle of z cells, combined before it), and scores the sums by one product
+a batch with a small coefficient table. The block table for the next half-step comes from
+the same sums, so a half-step is one write and one small aggregate.
 """
 
 from __future__ import annotations
 
+from collections.abc import Iterator
 from dataclasses import dataclass, field
 
 import numpy as np
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from skeletoncc.matrix import AXES, CellMatrix
-from skeletoncc.methods.objectives import Objective, best_cluster, objective
-from skeletoncc.plans import join_cells, materialize
+from skeletoncc.methods.objectives import Objective, Scores, assign, objective
+from skeletoncc.plans import discard, join_cells, materialize
 
 HISTORY = "iteration int, objective double, moved_rows bigint, moved_cols bigint, flagged_rows double, flagged_cols double, resampled string"
 
@@ -68,25 +71,35 @@ def cluster_sums(mat: CellMatrix, axis: str, other_labels: DataFrame, n_other: i
     """(id, cluster, sums array): each item's label and its sums over the other side's clusters."""
     key, other = AXES[axis], AXES["col" if axis == "row" else "row"]
     near = join_cells(mat.cells, other_labels.select(F.col("id").alias(other), F.col("cluster").alias("h")), other, strategy=strategy, rows=rows)
-    sums = near.groupBy(F.col(key).alias("id")).agg(F.array(*[F.sum(F.when(F.col("h") == h, F.col("value")).otherwise(0.0)) for h in range(n_other)]).alias("sums"))
-    none = F.array(*[F.lit(0.0)] * n_other)
-    return labels.join(sums, "id", "left").select("id", "cluster", F.coalesce("sums", none).alias("sums"))
+    sums = near.groupBy(F.col(key).alias("id")).agg(F.expr(f"array({', '.join(f'sum(if(h = {h}, value, 0D))' for h in range(n_other))}) AS sums"))
+    return labels.join(sums, "id", "left").select("id", "cluster", F.expr(f"coalesce(sums, array_repeat(0D, {n_other})) AS sums"))
 
 
-def block_stats(sums: DataFrame, k: int, n_other: int) -> tuple[np.ndarray, np.ndarray]:
-    """Totals[g, h] and item counts[g] of labelled sums (one small aggregate)."""
-    got = sums.groupBy("cluster").agg(F.count("*").alias("n"), *[F.sum(F.col("sums")[h]).alias(f"t{h}") for h in range(n_other)]).collect()
+def block_stats(sums: DataFrame, k: int, n_other: int) -> tuple[np.ndarray, np.ndarray, int]:
+    """Totals[g, h] and item counts[g] of labelled sums, and how many items moved if ``old`` labels are there (one small aggregate)."""
+    moved = "count_if(old <> cluster)" if "old" in sums.columns else "0"
+    got = sums.groupBy("cluster").agg(F.count("*").alias("n"), F.expr(f"{moved} AS moved"), F.expr(f"array({', '.join(f'sum(sums[{h}])' for h in range(n_other))}) AS totals")).collect()
     totals, items = np.zeros((k, n_other)), np.zeros(k)
     for r in got:
         items[r["cluster"]] = r["n"]
-        totals[r["cluster"]] = [r[f"t{h}"] for h in range(n_other)]
-    return totals, items
+        totals[r["cluster"]] = r["totals"]
+    return totals, items, sum(r["moved"] for r in got)
 
 
-def relabel(sums: DataFrame, scores) -> DataFrame:
-    """(id, old, cluster, sums) after one half-step; items without mass keep their label."""
-    idle = F.forall("sums", lambda x: x == 0)
-    return sums.select("id", F.col("cluster").alias("old"), F.when(idle, F.col("cluster")).otherwise(best_cluster(F.col("sums"), scores)).alias("cluster"), "sums")
+def relabel(sums: DataFrame, scores: Scores) -> DataFrame:
+    """(id, old, cluster, sums) after one half-step; items without mass keep their label.
+
+    One product a batch: the coefficients change in every half-step, and as literals of
+    an expression each of them would be compiled anew.
+    """
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            if batch.num_rows:
+                old = batch.column(1).to_numpy()
+                x = batch.column(2).flatten().to_numpy().reshape(batch.num_rows, -1)
+                yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(assign(x, scores, old)), batch.column(2)], ["id", "old", "cluster", "sums"])
+
+    return sums.select("id", F.col("cluster").cast("int"), "sums").mapInArrow(run, f"id {sums.schema['id'].dataType.simpleString()}, old int, cluster int, sums array<double>")
 
 
 def cyclic_labels(items: DataFrame, k: int) -> DataFrame:
@@ -129,24 +142,30 @@ class AlternatingCoClusterer:
         history, previous = [], None
         row_sizes = self._sizes(rows, self.k)
         col_sizes = self._sizes(cols, self.l)
+        totals = None
         for i in range(1, self.max_iter + 1):
-            rows, row_sizes, moved_r, _ = self._half(mat, "row", rows, cols, self.k, self.l, col_sizes, which, n_cols)
-            cols, col_sizes, moved_c, totals = self._half(mat, "col", cols, rows, self.l, self.k, row_sizes, which, n_rows)
-            value = which.value(totals.T, row_sizes, col_sizes, square)
+            old = rows, cols
+            rows, totals, row_sizes, moved_r = self._half(mat, "row", rows, cols, totals, row_sizes, col_sizes, which, n_cols)
+            cols, totals, col_sizes, moved_c = self._half(mat, "col", cols, rows, totals.T, col_sizes, row_sizes, which, n_rows)
+            totals = totals.T
+            if i > 1:
+                discard(*old)
+            value = which.value(totals, row_sizes, col_sizes, square)
             history.append({"iteration": i, "objective": value, "moved_rows": moved_r, "moved_cols": moved_c, "flagged_rows": 0.0, "flagged_cols": 0.0, "resampled": ""})
             if moved_r + moved_c == 0 or previous is not None and abs(previous - value) <= self.tol * max(abs(previous), 1e-12):
                 break
             previous = value
         return CoClusterModel(rows, cols, self.k, self.l, history)
 
-    def _half(self, mat, axis, labels, others, k, n_other, other_sizes, which, n_others):
-        sums = materialize(cluster_sums(mat, axis, others, n_other, labels, self.strategy, n_others), "sums")
-        totals, items = block_stats(sums, k, n_other)
-        moved = relabel(sums, which.scores(totals, items, other_sizes))
-        new = materialize(moved, "labels")
-        count = new.where("old <> cluster").count()
-        totals, items = block_stats(new.select("id", "cluster", "sums"), k, n_other)
-        return new.select("id", "cluster"), items, count, totals
+    def _half(self, mat, axis, labels, others, totals, sizes, other_sizes, which, n_others):
+        """New labels, block totals, sizes and the number of moves; ``totals`` of the labels as they are come from the half-step before."""
+        k, n_other = len(sizes), len(other_sizes)
+        sums = cluster_sums(mat, axis, others, n_other, labels, self.strategy, n_others)
+        if totals is None:
+            sums = materialize(sums, "sums")
+            totals = block_stats(sums, k, n_other)[0]
+        new = materialize(relabel(sums, which.scores(totals, sizes, other_sizes)), "labels")
+        return new.select("id", "cluster"), *block_stats(new, k, n_other)
 
     @staticmethod
     def _sizes(labels: DataFrame, k: int) -> np.ndarray:

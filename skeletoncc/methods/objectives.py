@@ -4,7 +4,7 @@ For a fixed clustering of the other side, an item enters only by its sums over t
 side's clusters, and each objective's score of a cluster is linear in those sums. An
 objective therefore is a rule that turns the block table into a coefficient per (cluster,
 other cluster) and a constant per cluster; terms that don't depend on the cluster are
-left out. The same coefficients serve numpy on the driver and expressions in Spark.
+left out. The same product serves the core tables on the driver and Arrow batches in Spark.
 """
 
 from __future__ import annotations
@@ -12,8 +12,6 @@ from __future__ import annotations
 from dataclasses import dataclass
 
 import numpy as np
-from pyspark.sql import Column
-from pyspark.sql import functions as F
 
 #: stands for an infinite score and keeps 0 * infinity at 0
 HUGE = 1e15
@@ -143,8 +141,16 @@ def objective(which: str | Objective) -> Objective:
 
 
 def assign(sums: np.ndarray, scores: Scores, current: np.ndarray | None = None) -> np.ndarray:
-    """Best cluster per item; ties to the smaller id; items without mass keep their label."""
-    table = np.where(np.isinf(scores.base)[None, :], np.inf, sums @ scores.slope.T + np.where(np.isinf(scores.base), 0.0, scores.base))
+    """Best cluster per item; ties to the smaller id; items without mass keep their label.
+
+    Terms are added one cluster of the other side after the other, so that equal items
+    score alike however they are batched.
+    """
+    dead = np.isinf(scores.base)
+    table = np.tile(np.where(dead, 0.0, scores.base), (len(sums), 1))
+    for h in range(sums.shape[1]):
+        table += sums[:, h, None] * scores.slope[None, :, h]
+    table[:, dead] = np.inf
     best = table.argmin(axis=1).astype(np.int32)
     if current is not None:
         idle = (sums == 0).all(axis=1)
@@ -152,18 +158,6 @@ def assign(sums: np.ndarray, scores: Scores, current: np.ndarray | None = None)
     return best
 
 
-def best_cluster(sums: Column, scores: Scores) -> Column:
-    """The same choice as a Spark expression over an array of sums."""
-    live = [g for g in range(len(scores.base)) if np.isfinite(scores.base[g])] or [0]
-    options = []
-    for g in live:
-        terms = F.lit(float(scores.base[g]) if np.isfinite(scores.base[g]) else 0.0)
-        for h, a in enumerate(scores.slope[g]):
-            terms = terms + sums[h] * F.lit(float(a))
-        options.append(F.struct(terms.alias("score"), F.lit(g).alias("g")))
-    return F.array_min(F.array(*options))["g"]
-
-
 def half_step(sums: np.ndarray, labels: np.ndarray, k: int, others: np.ndarray, which: str | Objective) -> np.ndarray:
     """Re-cluster items by their sums over the other side's clusters."""
     items = np.bincount(labels, minlength=k).astype(float)

@@ -2,15 +2,18 @@
 
 from __future__ import annotations
 
+from collections.abc import Iterator
 from dataclasses import dataclass
 
 import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from skeletoncc.functions import uniform
 from skeletoncc.matrix import AXES, CellMatrix
 from skeletoncc.methods.alternating import CoClusterModel, array_argmax
+from skeletoncc.methods.fused import list_array
 from skeletoncc.plans import materialize
 
 FLOOR = 1e-12
@@ -25,23 +28,42 @@ def times(mat: CellMatrix, axis: str, other: DataFrame, width: int) -> DataFrame
     """(id, x array): the matrix (rows of ``axis``) times the other side's factor."""
     key, far = AXES[axis], AXES["col" if axis == "row" else "row"]
     near = mat.cells.join(other.select(F.col("id").alias(far), "f"), far)
-    return near.groupBy(F.col(key).alias("id")).agg(F.array(*[F.sum(F.col("value") * F.col("f")[j]) for j in range(width)]).alias("x"))
+    return near.groupBy(F.col(key).alias("id")).agg(F.expr(f"array({', '.join(f'sum(value * f[{j}])' for j in range(width))}) AS x"))
+
+
+def block(column: pa.Array) -> np.ndarray:
+    return column.flatten().to_numpy().reshape(len(column), -1)
 
 
 def small_gram(left: DataFrame, right: DataFrame, a: int, b: int) -> np.ndarray:
-    """F'X of two (id, array) tables: one aggregate of a * b sums."""
-    both = left.select("id", F.col("f").alias("p")).join(right.select("id", F.col(right.columns[1]).alias("q")), "id")
-    row = both.agg(*[F.sum(F.col("p")[i] * F.col("q")[j]).alias(f"s{i}_{j}") for i in range(a) for j in range(b)]).first()
-    return np.array([[row[f"s{i}_{j}"] or 0.0 for j in range(b)] for i in range(a)])
+    """F'X of two (id, array) tables: a partial product per task, summed place by place."""
+    both = left.select("id", F.col("f").alias("p")).join(right.select("id", F.col(right.columns[1]).alias("q")), "id").select("p", "q")
+
+    def partial(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        total = np.zeros((a, b))
+        for batch in batches:
+            if batch.num_rows:
+                total += block(batch.column(0)).T @ block(batch.column(1))
+        yield pa.RecordBatch.from_arrays([pa.array(np.arange(a * b)), pa.array(total.ravel())], ["place", "part"])
+
+    out = np.zeros(a * b)
+    for r in both.mapInArrow(partial, "place bigint, part double").groupBy("place").agg(F.sum("part").alias("part")).collect():
+        out[r["place"]] = r["part"]
+    return out.reshape(a, b)
 
 
 def updated(factor: DataFrame, product: DataFrame, small: np.ndarray, denominator: np.ndarray) -> DataFrame:
-    """f * sqrt((x S) / (f D)) entry by entry, floored above zero."""
-    k, width = small.shape[1], small.shape[0]
-    both = factor.join(product, "id", "left").withColumn("x", F.coalesce("x", F.array(*[F.lit(0.0)] * width)))
-    dot = lambda name, table, j, n: sum((F.col(name)[i] * F.lit(float(table[i, j])) for i in range(n)), F.lit(0.0))
-    entries = [F.greatest(F.lit(FLOOR), F.col("f")[j] * F.sqrt(dot("x", small, j, width) / F.greatest(F.lit(FLOOR), dot("f", denominator, j, k)))) for j in range(k)]
-    return both.select("id", F.array(*entries).alias("f"))
+    """f * sqrt((x S) / (f D)) entry by entry, floored above zero; one product a batch."""
+    both = factor.join(product, "id", "left").select("id", "f", F.expr(f"coalesce(x, array_repeat(0D, {small.shape[0]})) AS x"))
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            if batch.num_rows:
+                f, x = block(batch.column(1)), block(batch.column(2))
+                new = np.maximum(FLOOR, f * np.sqrt((x @ small) / np.maximum(FLOOR, f @ denominator)))
+                yield pa.RecordBatch.from_arrays([batch.column(0), list_array(new)], ["id", "f"])
+
+    return both.mapInArrow(run, f"id {factor.schema['id'].dataType.simpleString()}, f array<double>")
 
 
 @dataclass
@@ -73,9 +95,7 @@ class OrthogonalTriFactor:
     def step(self, mat, rows, cols, core, frob):
         """One round of updates: columns, rows, then the middle factor."""
         mtf = materialize(times(mat, "col", rows, self.k), "mtf")
-        ftf = small_gram(rows, rows, self.k, self.k)
-        gt_mtf = small_gram(cols, mtf, self.l, self.k)
-        bottom = gt_mtf @ core if self.orthogonal else core.T @ ftf @ core
+        bottom = small_gram(cols, mtf, self.l, self.k) @ core if self.orthogonal else core.T @ small_gram(rows, rows, self.k, self.k) @ core
         cols = materialize(updated(cols, mtf, core, bottom), "g")
         mg = materialize(times(mat, "row", cols, self.l), "mg")
         gtg = small_gram(cols, cols, self.l, self.l)

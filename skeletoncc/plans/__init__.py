@@ -2,6 +2,6 @@
 
 from skeletoncc.plans.inspect import plan_text, plan_counts
 from skeletoncc.plans.joins import join_cells
-from skeletoncc.plans.store import materialize, shared_dir
+from skeletoncc.plans.store import discard, materialize, shared_dir
 
-__all__ = ["join_cells", "materialize", "plan_counts", "plan_text", "shared_dir"]
+__all__ = ["discard", "join_cells", "materialize", "plan_counts", "plan_text", "shared_dir"]
