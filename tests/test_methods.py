@@ -1,5 +1,7 @@
 """The worked example, algebra, properties and trends of the co-clustering methods."""
 
+import os
+
 import numpy as np
 import pytest
 from pyspark.sql import functions as F
@@ -235,3 +237,54 @@ def test_new_rows_are_labelled_per_batch(spark, small, tmp_path):
     job.awaitTermination()
     fitted = {r["id"]: r["cluster"] for r in model.row_labels.collect()}
     assert found and all(fitted[i] == c for i, c in found.items())
+
+
+def test_relabel_is_the_least_score(spark):
+    """Ties go to the smaller cluster, items without mass stay, clusters without items win nothing; any partitioning gives the same."""
+    from skeletoncc.methods.alternating import block_stats, relabel
+    from skeletoncc.methods.objectives import Scores
+
+    rows = [(0, 1, [1.0, 2.0]), (1, 2, [0.0, 0.0]), (2, 0, [3.0, 0.0]), (3, 1, [2.0, 2.0])]
+    scores = Scores(np.array([[1.0, 0.0], [0.0, 1.0], [-9.0, -9.0]]), np.array([0.0, 0.0, np.inf]))
+    df = spark.createDataFrame(rows, "id bigint, cluster int, sums array<double>")
+    for parts in (1, 3):
+        new = relabel(df.repartition(parts), scores)
+        assert {r["id"]: (r["old"], r["cluster"]) for r in new.collect()} == {0: (1, 0), 1: (2, 2), 2: (0, 1), 3: (1, 0)}
+        totals, items, moved = block_stats(new, 3, 2)
+        assert totals.tolist() == [[3.0, 4.0], [3.0, 0.0], [0.0, 0.0]] and items.tolist() == [2.0, 1.0, 1.0] and moved == 3
+    assert relabel(df.limit(0), scores).count() == 0
+
+
+@pytest.mark.parametrize("orthogonal", [True, False])
+def test_tri_factor_follows_its_update_rules(spark, orthogonal):
+    """Three rounds against the same multiplicative rules on dense arrays."""
+    from skeletoncc.methods.trifactor import FLOOR, OrthogonalTriFactor, start_factor
+
+    rng = np.random.default_rng(5)
+    dense = np.where(rng.random((9, 7)) < 0.6, rng.random((9, 7)), 0.0)
+    dense[:, 0] = dense[0] = 1.0
+    mat = CellMatrix(spark.createDataFrame([(int(i), int(j), float(dense[i, j])) for i, j in zip(*np.nonzero(dense), strict=True)], "row_id bigint, col_id bigint, value double"))
+    start = lambda axis, k, seed: np.array([r["f"] for r in start_factor(mat.axis(axis), k, seed).orderBy("id").collect()])
+    f, g, s, errors = start("row", 3, 4), start("col", 2, 5), 0.2 + np.eye(3, 2), []
+    rule = lambda x, top, low: np.maximum(FLOOR, x * np.sqrt(top / np.maximum(FLOOR, low)))
+    for _ in range(3):
+        top = dense.T @ f @ s
+        g = rule(g, top, g @ (g.T @ top) if orthogonal else g @ s.T @ f.T @ f @ s)
+        top = dense @ g @ s.T
+        f = rule(f, top, f @ (f.T @ top) if orthogonal else f @ s @ g.T @ g @ s.T)
+        s = s * np.sqrt(f.T @ dense @ g / np.maximum(FLOOR, f.T @ f @ s @ g.T @ g))
+        errors.append(((dense - f @ s @ g.T) ** 2).sum())
+    model = OrthogonalTriFactor(3, 2, max_iter=3, seed=4, orthogonal=orthogonal, tol=-1.0).fit(mat)
+    assert np.allclose([h["objective"] for h in model.history], errors, rtol=1e-8)
+    assert [r["cluster"] for r in model.row_labels.orderBy("id").collect()] == f.argmax(axis=1).tolist()
+    assert [r["cluster"] for r in model.col_labels.orderBy("id").collect()] == g.argmax(axis=1).tolist()
+
+
+def test_discard_leaves_other_tables_alone(spark, tmp_path):
+    from skeletoncc.plans import discard, materialize
+
+    spark.range(5).write.parquet(str(tmp_path / "own"))
+    mine, theirs = materialize(spark.range(5), "kept"), spark.read.parquet(str(tmp_path / "own"))
+    folder = mine.inputFiles()[0].rsplit("/", 1)[0].removeprefix("file://")
+    discard(mine, theirs)
+    assert not os.path.exists(folder) and theirs.count() == 5
