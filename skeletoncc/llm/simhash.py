@@ -75,6 +75,17 @@ class TrieJoin:
                     break
                 label[:] = up
 
+    def _near(self, u: np.ndarray, v: np.ndarray) -> np.ndarray:
+        """Whether the single keys at u and v are linked."""
+        return np.bitwise_count(self.keys[u] ^ self.keys[v]) <= self.budget
+
+    def _apart(self, ok: np.ndarray, a_lo: np.ndarray, a_hi: np.ndarray, b_lo: np.ndarray, b_hi: np.ndarray) -> np.ndarray:
+        """``ok`` without pairs of nodes that are known to be connected."""
+        alone = ok & (a_hi - a_lo == 1) & (b_hi - b_lo == 1)
+        if alone.any():
+            ok = ok & ~(alone & (self.label[np.minimum(a_lo, len(self.keys) - 1)] == self.label[np.minimum(b_lo, len(self.keys) - 1)]))
+        return ok
+
     def _split(self, lo: np.ndarray, hi: np.ndarray, depth: np.ndarray) -> np.ndarray:
         """First position of each node whose key has the bit at ``depth`` set."""
         bit = np.uint64(WIDTH - 1) - depth.astype(np.uint64)
@@ -103,7 +114,7 @@ class TrieJoin:
             single = (uhi - ulo == 1) & (vhi - vlo == 1)
             if single.any():
                 u, v = ulo[single], vlo[single]
-                near = (u != v) & (np.bitwise_count(self.keys[u] ^ self.keys[v]) <= self.budget)
+                near = (u != v) & self._near(u, v)
                 self._unite(u[near], v[near])
                 x = x[~single]
                 ulo, uhi, vlo, vhi, depth, diff = x.T
@@ -118,9 +129,7 @@ class TrieJoin:
             ):
                 ok = use & (a_lo < a_hi) & (b_lo < b_hi) & (diff + cost <= self.budget)
                 ok &= ~((a_lo == b_lo) & (a_hi - a_lo == 1) & (b_hi - b_lo == 1))
-                alone = ok & (a_hi - a_lo == 1) & (b_hi - b_lo == 1)
-                if alone.any():
-                    ok &= ~(alone & (self.label[np.minimum(a_lo, len(self.keys) - 1)] == self.label[np.minimum(b_lo, len(self.keys) - 1)]))
+                ok = self._apart(ok, a_lo, a_hi, b_lo, b_hi)
                 down.append(np.column_stack([a_lo, a_hi, b_lo, b_hi, depth + 1, diff + cost])[ok])
             nxt = np.concatenate(down)
             if len(nxt):

@@ -604,3 +604,30 @@ def test_held_out_fold(spark):
 
     for r in spark.range(50).select(F.col("id").alias("doc_id")).select("doc_id", held_out().alias("h")).collect():
         assert r["h"] == (zlib.crc32(str(r["doc_id"]).encode()) % 5 == 0)
+
+
+def test_near_copies_come_from_fingerprint_tries(spark):
+    """Fingerprints are majorities of hash bits; tries link sets at similarity 0.8, a large group also, and leave strangers apart."""
+    from skeletoncc.llm import near_copies as N
+    from skeletoncc.llm.components import connected_components
+    from skeletoncc.llm.textscan import mix
+
+    rng = np.random.default_rng(3)
+    draw = lambda n: np.unique(rng.integers(0, 1 << 63, n, dtype=np.uint64))
+    sets, want = [], []
+    for g in range(30):
+        base = draw(900 if g == 0 else 90)
+        for _ in range(60 if g == 1 else 2):
+            # both keep 16 of 18 parts and have one of their own: similarity 0.8 to 0.9
+            sets.append(np.unique(np.concatenate([base, draw(len(base) // 9)])))
+            want.append(g)
+    sets.append(draw(0))
+    prints = N.set_prints(sets)
+    for x, p in zip(sets[::7] + sets[-1:], np.concatenate([prints[::7], prints[-1:]]), strict=True):
+        for w in (0, 17):
+            ones = [sum(int(mix(np.array([h]) ^ N.SALTS[w])[0]) >> bit & 1 for h in x) for bit in range(64)]
+            assert int(p[w]) == sum(1 << bit for bit, n in enumerate(ones) if 2 * n > len(x))
+    rows = [(i, bytearray(p.tobytes())) for i, p in enumerate(prints[:-1])]
+    links = N.print_links(spark.createDataFrame(rows, "set_id long, print binary").repartition(3))
+    root = {r["node"]: r["root"] for r in connected_components(links).collect()}
+    assert [root.get(i, i) for i in range(len(want))] == [want.index(g) for g in want]
